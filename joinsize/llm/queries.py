@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import packing, toxicity
+from . import boilerplate, licenses, mixing, packing, secrets, toxicity
 from .common import held_out, table
 
 TOKENIZER_FILE = "word_bpe_49k.json"
@@ -24,10 +24,28 @@ def op1_noisy_or_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), "n_sentences", F.size("offending").cast("long").alias("n_offending"))
 
 
+def op2_secret_ownership(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.report(*secrets.scan(table(spark, sf_dir, "documents")))
+
+
 def op3_binary_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     packed = packing.pack(table(spark, sf_dir, "documents"), tokenizer_path(), with_ids=False)
     return packed.select("doc_id", "start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset")
 
 
-QUERIES = {f.__name__: f for f in (op1_noisy_or_toxicity, op3_binary_packing)}
-ORACLES: dict[str, str] = {}
+def op5_site_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    kept = boilerplate.drop_lines(table(spark, sf_dir, "documents"))
+    return kept.select("doc_id", F.col("__lines").alias("n_lines"), F.col("__dropped").alias("n_dropped"), F.length("text").cast("long").alias("n_chars"), F.md5("text").alias("kept_md5"))
+
+
+def op7_license_digests(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = licenses.scan(table(spark, sf_dir, "documents"))
+    return found.select("doc_id", "canonical_sha256", "license", F.array_join("notices", ",").alias("notices"), F.col("n_license_lines").cast("long").alias("n_license_lines"))
+
+
+def op10_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+
+
+QUERIES = {f.__name__: f for f in (op1_noisy_or_toxicity, op2_secret_ownership, op3_binary_packing, op5_site_line_dedup, op7_license_digests, op10_source_mixing)}
+ORACLES: dict[str, str] = {"op2_secret_ownership": secrets.sql(), "op5_site_line_dedup": boilerplate.sql(), "op7_license_digests": licenses.sql(), "op10_source_mixing": mixing.sql()}
