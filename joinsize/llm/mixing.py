@@ -118,6 +118,29 @@ def mix(docs: DataFrame, rule: Mixture = Mixture(), **columns: str) -> DataFrame
     return found.drop("row")
 
 
+def mixture(docs: DataFrame, rule: Mixture = Mixture(), id_col: str = "doc_id", text_col: str = "text", source_col: str = "source") -> DataFrame:
+    """The mixture as documents with the columns of docs: one row for each time that words of a document are drawn.
+
+    The first row of a document has all words drawn at least once, the second those drawn twice or more, and so on.
+    Documents without a drawn word don't appear."""
+    others = [c for c in docs.columns if c not in (id_col, source_col)]
+    held = {c: f"__{i}" for i, c in enumerate(others)}
+    placed, sources = place(docs.withColumnsRenamed(held), rule, id_col, held[text_col], source_col, *held.values())
+    times = draw(sources, rule).groupBy("source", "block").agg(F.count(F.lit(1)).cast("int").alias("times"))
+    cut = blocks(placed.select("row", "source", "size", "start"), rule).where("words > 0").withColumnsRenamed({"source": "s", "block": "b"})
+    drawn = cut.join(times, F.col("s").eqNullSafe(F.col("source")) & (F.col("b") == F.col("block"))).groupBy("row").agg(F.sort_array(F.collect_list(F.struct(F.col("from_word").cast("int").alias("at"), F.col("words").cast("int").alias("n"), "times"))).alias("drawn"))
+    rows = placed.join(drawn, "row").withColumn("pass", F.explode(F.sequence(F.lit(1), F.array_max(F.col("drawn.times")))))
+    text = F.col(held[text_col])
+    parts = F.filter("drawn", lambda d: d["times"] >= F.col("pass"))
+    taken = F.aggregate(parts, F.lit(0), lambda a, d: a + d["n"])
+    words = F.regexp_extract_all(text, F.lit(r"[\x20\x09-\x0D]*" + WORD_PATTERN), F.lit(0))
+    some = F.array_join(F.transform(parts, lambda d: F.array_join(F.slice(words, d["at"] + 1, d["n"]), "")), "")
+    rows = rows.withColumn(held[text_col], F.when(taken == F.col("size"), text).otherwise(some))
+    names = {v: k for k, v in held.items()}
+    out = rows.select(F.col("doc_id").alias(id_col), F.col("source").alias(source_col), *[F.col(c).alias(names[c]) for c in held.values()])
+    return out.select(*docs.columns)
+
+
 def sql(rule: Mixture = Mixture()) -> str:
     w = "case (row_number() over (order by source nulls last) - 1) % 3 when 0 then 5 when 1 then 2 else 1 end"
     return f"""

@@ -194,6 +194,14 @@ def clustered(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id"
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
+def keep_one(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """docs without the members of a component but the one with the smallest id; repeated rows become one."""
+    gone = clustered(docs, rule, id_col, text_col).where("not kept").select(F.col("doc_id").alias("__gone")).distinct()
+    left = docs.join(gone, F.col(id_col) == F.col("__gone"), "left_anti")
+    known = left.withColumn("__text", F.xxhash64(text_col))
+    return known.where(F.col(id_col).isNotNull()).dropDuplicates([id_col, "__text"]).unionByName(known.where(F.col(id_col).isNull())).drop("__text")
+
+
 def sql(words: int = 3, percent: int = 85) -> str:
     """Every pair of documents with a shingle in common, in DuckDB's SQL."""
     return f"""
