@@ -113,7 +113,8 @@ def mix(docs: DataFrame, rule: Mixture = Mixture(), **columns: str) -> DataFrame
     placed, sources = place(docs, rule, **columns)
     times = draw(sources, rule).groupBy("source", "block").agg(F.count(F.lit(1)).alias("times"))
     cut = blocks(placed, rule).withColumnsRenamed({"source": "s", "block": "b"})
-    joined = cut.join(times, F.col("s").eqNullSafe(F.col("source")) & (F.col("b") == F.col("block")), "left").drop("source").withColumnRenamed("s", "source")
+    # Its rows are made from a small table, which the planner would take for their number: no broadcast.
+    joined = cut.join(times.hint("merge"), F.col("s").eqNullSafe(F.col("source")) & (F.col("b") == F.col("block")), "left").drop("source").withColumnRenamed("s", "source")
     found = joined.groupBy("row", "doc_id", "source", "size", "source_size", "target").agg(F.sum(F.col("words") * F.coalesce("times", F.lit(0))).alias("taken"))
     return found.drop("row")
 
@@ -128,7 +129,7 @@ def mixture(docs: DataFrame, rule: Mixture = Mixture(), id_col: str = "doc_id",
     placed, sources = place(docs.withColumnsRenamed(held), rule, id_col, held[text_col], source_col, *held.values())
     times = draw(sources, rule).groupBy("source", "block").agg(F.count(F.lit(1)).cast("int").alias("times"))
     cut = blocks(placed.select("row", "source", "size", "start"), rule).where("words > 0").withColumnsRenamed({"source": "s", "block": "b"})
-    drawn = cut.join(times, F.col("s").eqNullSafe(F.col("source")) & (F.col("b") == F.col("block"))).groupBy("row").agg(F.sort_array(F.collect_list(F.struct(F.col("from_word").cast("int").alias("at"), F.col("words").cast("int").alias("n"), "times"))).alias("drawn"))
+    drawn = cut.join(times.hint("merge"), F.col("s").eqNullSafe(F.col("source")) & (F.col("b") == F.col("block"))).groupBy("row").agg(F.sort_array(F.collect_list(F.struct(F.col("from_word").cast("int").alias("at"), F.col("words").cast("int").alias("n"), "times"))).alias("drawn"))
     rows = placed.join(drawn, "row").withColumn("pass", F.explode(F.sequence(F.lit(1), F.array_max(F.col("drawn.times")))))
     text = F.col(held[text_col])
     parts = F.filter("drawn", lambda d: d["times"] >= F.col("pass"))
