@@ -1,7 +1,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from conftest import SF
+from twin import SF
 from joinsize.functions.hashing import PolyHash, draw_hash, draw_hashes
 from joinsize.operators import correlated, exact, heavy, sketch
 from joinsize.plans import advice, sqlsurface

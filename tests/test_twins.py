@@ -1,7 +1,7 @@
 """Every registered query of the engine beside its SQL twin."""
 
 import pytest
-from conftest import same
+from twin import same
 
 from joinsize.plans.catalogue import ORACLES, QUERIES, flagship
 
@@ -12,7 +12,7 @@ def test_twin(spark, duck, name):
 
 
 def test_queries_without_sql(spark):
-    from conftest import SF
+    from twin import SF
 
     assert all(r["holds"] for r in QUERIES["fss_bounds"](spark, SF).collect())
     assert QUERIES["heavy_approx_top_k"](spark, SF).count() == 20
@@ -21,7 +21,7 @@ def test_queries_without_sql(spark):
 
 
 def test_flagship(spark):
-    from conftest import SF
+    from twin import SF
 
     row = flagship(spark, SF).collect()[0]
     assert row["join_size"] > 0 and row["estimate"] > 0
