@@ -5,9 +5,10 @@ by the pigeonhole principle, a chunk with at most `errors` differences. The allo
 chunk and each choice of `errors` places, the other places make a key, so every such pair has a key in common.
 
 Texts with the same set of shingles are one class, and only classes are joined. Each key links its classes to the least
-of them; links count only if the full sets confirm them. Where a key's classes are still in different components after
-that, all its pairs across components of fitting size and signature distance are confirmed too. So the components are
-those of all confirmed pairs with a common key, though a group of n copies makes about n links, not n * n.
+of them; links count only if the full sets confirm them, so a group of n copies makes about n links, not n * n. Where a
+key's classes are still in different components after that, the pairs across components are found by how they differ
+from one of their family (see `across`) and confirmed too. So the components are those of all confirmed pairs with a
+common key.
 
 Words are lower-cased (A-Z) and split at white space; a text with fewer words than a shingle is one shingle, one without
 words has none and is linked with nothing. Shingles are compared by 64-bit hashes, classes named by one. Null text is
@@ -43,9 +44,6 @@ class NearDup:
     chunks: int = 8
     symbols: int = 5
     errors: int = 1
-    #: Signatures farther apart than this are no candidates in the second round; at the similarity asked for, more than
-    #: one pair in a million is this far apart only with very small sets, whose pairs are tested in any case.
-    distance: int = 20
     seed: int = 20_240_101
 
     @property
@@ -88,7 +86,7 @@ class Shingler:
         h = np.fromiter(map(known.__getitem__, words), dtype=U, count=len(words))
         k = self.rule.words
         if len(h) < k:
-            return mixed((h * self.by_word[: len(h)]).sum(dtype=U) + U(len(h)) * U(0x9E3779B97F4A7C15) + np.zeros(1, dtype=U))
+            return mixed((h * self.by_word[: len(h)]).sum(dtype=U, keepdims=True) + np.array([len(h)], dtype=U) * U(0x9E3779B97F4A7C15))
         total = h[: len(h) - k + 1] * self.by_word[0]
         for i in range(1, k):
             total = total + h[i : len(h) - k + 1 + i] * self.by_word[i]
@@ -117,7 +115,7 @@ def class_of(shingles: np.ndarray) -> int:
 
 
 def signed(docs: DataFrame, rule: NearDup) -> DataFrame:
-    """doc_id, n_shingles, class, keys and signature (32 bits of each value) of each document."""
+    """doc_id, n_shingles, class and keys of each document."""
 
     def part(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         shingler = Shingler(rule)
@@ -126,15 +124,16 @@ def signed(docs: DataFrame, rule: NearDup) -> DataFrame:
                 some = batch.iloc[lo : lo + 1024]
                 sets = [shingler.shingles(t) for t in some["text"]]
                 signatures = np.array([shingler.signature(s) for s in sets], dtype=U).reshape(len(sets), rule.places)
-                keys, short = shingler.keys(signatures).view(np.int64), (signatures >> U(32)).astype(np.uint32).view(np.int32)
-                yield pd.DataFrame({"doc_id": some["doc_id"], "n_shingles": [len(s) for s in sets], "class": [class_of(s) for s in sets], "keys": list(keys), "signature": list(short)})
+                keys = shingler.keys(signatures).view(np.int64)
+                yield pd.DataFrame({"doc_id": some["doc_id"], "n_shingles": [len(s) for s in sets], "class": [class_of(s) for s in sets], "keys": list(keys)})
 
-    return docs.mapInPandas(part, "doc_id long, n_shingles long, class long, keys array<long>, signature array<int>")
+    # Ids travel as text: pandas would turn whole numbers beside nulls into floats.
+    named = docs.select(F.col("doc_id").cast("string").alias("doc_id"), "text")
+    return named.mapInPandas(part, "doc_id string, n_shingles long, class long, keys array<long>").withColumn("doc_id", F.col("doc_id").cast("long"))
 
 
-def confirmed(pairs: DataFrame, classes: DataFrame, docs: DataFrame, rule: NearDup) -> DataFrame:
-    """The pairs (a, b) of classes whose full sets are similar enough. Texts are read again, those of the pairs only."""
-    needed = pairs.select(F.explode(F.array("a", "b")).alias("class")).distinct().join(classes.select("class", "first_doc"), "class")
+def full_sets(classes: DataFrame, docs: DataFrame, rule: NearDup) -> DataFrame:
+    """class and set, from the text of one document of each class: texts are read again, but those alone."""
 
     def part(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         shingler = Shingler(rule)
@@ -143,8 +142,12 @@ def confirmed(pairs: DataFrame, classes: DataFrame, docs: DataFrame, rule: NearD
                 sets = [shingler.shingles(t) for t in batch["text"].iloc[lo : lo + 256]]
                 yield pd.DataFrame({"class": [class_of(s) for s in sets], "set": [s.view(np.int64) for s in sets]})
 
-    texts = docs.join(needed.select(F.col("first_doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
-    sets = settle(texts.select("doc_id", "text").mapInPandas(part, "class long, set array<long>").dropDuplicates(["class"]))
+    texts = docs.join(classes.select(F.col("first_doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    return texts.select("doc_id", "text").mapInPandas(part, "class long, set array<long>").dropDuplicates(["class"])
+
+
+def confirmed(pairs: DataFrame, sets: DataFrame, rule: NearDup) -> DataFrame:
+    """The pairs (a, b) of classes whose full sets are similar enough."""
     # The least class of a large group is in many pairs, its partners in few: they meet at the partner first.
     left = pairs.join(sets.withColumnsRenamed({"class": "b", "set": "bs"}), "b").join(sets.withColumnsRenamed({"class": "a", "set": "as"}), "a")
     common = F.size(F.array_intersect("as", "bs"))
@@ -156,36 +159,86 @@ def fits(x: str, y: str, rule: NearDup):
     return 100 * F.least(x, y) >= rule.percent * F.greatest(x, y)
 
 
+def across(members: DataFrame, sets: DataFrame, rule: NearDup) -> DataFrame:
+    """Pairs of members of a center in different components that may be similar enough: a superset of those that are.
+
+    members: a (the center), b (a member), label (the member's component), linked (is b similar to a; if a's size allows
+    that, it has been tested). Let D be the shingles that b and its center don't share. Two members differ in
+    D(x) + D(y) - 2 * common of them, which may be at most limit = (100 - percent) / (100 + percent) * (their sizes);
+    members in different components must thus have (D(x) + D(y) - limit) / 2 differences in common, at least one, as
+    members without any would both be linked with the center. A linked member must share almost half of its differences,
+    since its partner, not being linked, has more than the limit of them. Hence a prefix join of the differences, rarest
+    first: where two members first meet, each must have enough of them left. Copies of one text differ from it each in
+    their own way, so few of them meet. A component that most of a difference's members are in is joined from one side
+    only, so its members don't meet each other."""
+    p, q = rule.percent, 100 + rule.percent
+    both = members.join(sets.withColumnsRenamed({"class": "b", "set": "bs"}), "b").join(sets.withColumnsRenamed({"class": "a", "set": "as"}), "a")
+    d = both.select("a", "b", "label", "linked", F.size("bs").alias("n"), F.concat(F.array_except("bs", "as"), F.array_except("as", "bs")).alias("diff")).withColumn("d", F.size("diff"))
+    each = settle(d.select("a", "b", "label", "linked", "n", "d", F.explode("diff").alias("shingle")))
+    spread = each.groupBy("a", "shingle").agg(F.count(F.lit(1)).alias("df"), (F.min("label") < F.max("label")).alias("mixed")).where("df > 1")
+    # Differences that only one member has come first and meet nothing: their number is all that is needed.
+    ordered = each.join(spread, ["a", "shingle"]).groupBy("a", "b", "label", "linked", "n", "d").agg(F.sort_array(F.collect_list(F.struct("df", "shingle", "mixed"))).alias("met"))
+    own = F.col("d") - F.size("met")
+    widest = F.col("n") * (100 - p) / F.lit(p)
+    common = F.when(F.col("linked"), F.floor(F.col("d") * p / q) + 1).otherwise(F.ceil((F.col("d") + F.greatest(F.lit(0), F.col("d") - widest) - widest) / 2))
+    length = F.least(F.col("d"), F.col("d") - F.greatest(F.lit(1), common) + 1).cast("int") - own
+    prefix = ordered.where(length > 0).select("a", "b", "label", "n", "d", own.alias("own"), F.posexplode(F.slice("met", F.lit(1), length)).alias("i", "x"))
+    prefix = settle(prefix.where("x.mixed").select("a", "b", "label", "n", "d", (F.col("own") + F.col("i")).alias("at"), F.col("x.shingle").alias("shingle")))
+    by_label = prefix.groupBy("a", "shingle", "label").agg(F.count(F.lit(1)).alias("classes"))
+    mixed = by_label.groupBy("a", "shingle").agg(F.max_by("label", F.struct("classes", "label")).alias("most"), F.count(F.lit(1)).alias("labels")).where("labels > 1").select("a", "shingle", "most")
+    side = lambda df, x: df.select("a", "shingle", *[F.col(c).alias(f"{x}_{c}") for c in ("b", "label", "n", "d", "at")])
+    open_ = prefix.join(mixed, ["a", "shingle"])
+    left, right = side(open_.where(F.col("label") != F.col("most")), "x"), side(open_, "y")
+    limit = F.floor((F.col("x_n") + F.col("y_n")) * (100 - p) / F.lit(q))
+    enough = F.least(F.col("x_d") - F.col("x_at"), F.col("y_d") - F.col("y_at")) * 2 >= F.col("x_d") + F.col("y_d") - limit
+    may = (F.col("x_label") != F.col("y_label")) & fits("x_n", "y_n", rule) & enough
+    return left.join(right, ["a", "shingle"]).where(may).select(F.least("x_b", "y_b").alias("a"), F.greatest("x_b", "y_b").alias("b")).distinct()
+
+
+def labelled(classes: DataFrame, labels: DataFrame, name: str = "label") -> DataFrame:
+    """classes with their component's label; a class without links is one of its own."""
+    found = labels.select(F.col("node").alias("__node"), F.col("label").alias("__label"))
+    return classes.join(found, F.col("class") == F.col("__node"), "left").withColumn(name, F.coalesce("__label", "class")).drop("__node", "__label")
+
+
+def in_open_families(members: DataFrame) -> DataFrame:
+    """Members (class, family, label, ...) of the families that have more than one component."""
+    several = members.groupBy("family").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("family")
+    return members.join(several, "family")
+
+
 def clustered(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id and kept of each document."""
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     found = settle(signed(docs, rule))
     linked = found.where("n_shingles > 0 and doc_id is not null")
-    classes = settle(linked.groupBy("class").agg(F.min("doc_id").alias("first_doc"), F.max("n_shingles").alias("n"), F.max("keys").alias("keys"), F.max("signature").alias("signature")))
+    classes = settle(linked.groupBy("class").agg(F.min("doc_id").alias("first_doc"), F.max("n_shingles").alias("n"), F.max("keys").alias("keys")))
     each = classes.select(F.explode("keys").alias("key"), "class")
-    firsts = each.groupBy("key").agg(F.min("class").alias("a"), F.count(F.lit(1)).alias("size")).where("size > 1").select("key", "a")
-    shared = settle(each.join(firsts, "key"))
+    firsts = each.groupBy("key").agg(F.min("class").alias("a"), F.count(F.lit(1)).alias("size")).where("size > 1")
+    shared = settle(each.join(firsts, "key").select("class", "a", "size"))
     n_of = classes.select("class", "n")
-    stars = shared.where("a <> class").select("a", F.col("class").alias("b")).distinct()
-    stars = stars.join(n_of.withColumnsRenamed({"class": "a", "n": "na"}), "a").join(n_of.withColumnsRenamed({"class": "b", "n": "nb"}), "b").where(fits("na", "nb", rule)).select("a", "b")
-    stars = settle(stars)
-    links = settle(confirmed(stars, classes, docs, rule))
+    pairs = settle(shared.where("a <> class").select("a", F.col("class").alias("b")).distinct())
+    fitting = lambda df: df.join(n_of.withColumnsRenamed({"class": "a", "n": "na"}), "a").join(n_of.withColumnsRenamed({"class": "b", "n": "nb"}), "b").where(fits("na", "nb", rule)).select("a", "b")
+    keyed = shared.groupBy("class").agg(F.sum("size").alias("common"))
+    sets = settle(full_sets(classes.join(keyed, "class", "left_semi"), docs, rule))
+    links = settle(confirmed(fitting(pairs), sets, rule))
     labels = components(links)
 
-    # Keys whose classes are in more than one component: their pairs across components.
-    placed = shared.select("key", "class").join(labels, F.col("class") == F.col("node"), "left").select("key", "class", F.coalesce("label", "class").alias("label"))
-    open_keys = placed.groupBy("key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).where("lo < hi").select("key")
-    rest = settle(placed.join(open_keys, "key").join(classes.select("class", "n", "signature"), "class"))
-    x = rest.select("key", *[F.col(c).alias(f"x_{c}") for c in ("class", "label", "n", "signature")])
-    y = rest.select("key", *[F.col(c).alias(f"y_{c}") for c in ("class", "label", "n", "signature")])
-    apart = F.size(F.filter(F.zip_with("x_signature", "y_signature", lambda p, q: p != q), lambda z: z))
-    near = (F.col("x_class") < F.col("y_class")) & (F.col("x_label") != F.col("y_label")) & fits("x_n", "y_n", rule) & (apart <= rule.distance)
-    more = x.join(y, "key").where(near).select(F.col("x_class").alias("a"), F.col("y_class").alias("b")).distinct()
-    more = settle(more.exceptAll(stars))
+    # Classes that keys connect are a family. Where it has more than one component, all are held against its center,
+    # the class whose keys are the commonest: the text that the others are copies of, if there is one.
+    members = settle(in_open_families(labelled(labelled(keyed, components(pairs), "family"), labels)))
+    centers = members.groupBy("family").agg(F.max_by("class", F.struct("common", "class")).alias("a"))
+    held = settle(members.join(centers, "family").where("class <> a").select("family", "a", F.col("class").alias("b")))
+    links = settle(links.unionByName(confirmed(fitting(held.select("a", "b")), sets, rule)).distinct())
+    labels = components(links)
+    still = in_open_families(labelled(members.select("class", "family"), labels)).select(F.col("class").alias("b"), "label")
+    linked_to = links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).withColumn("linked", F.lit(True))
+    rest = held.select("a", "b").join(still, "b").join(linked_to, ["a", "b"], "left").fillna(False, ["linked"])
+    more = settle(across(rest, sets, rule))
     if not more.isEmpty():
-        labels = components(links.unionByName(confirmed(more, classes, docs, rule)))
+        labels = components(links.unionByName(confirmed(more, sets, rule)))
 
-    of_class = classes.select("class", "first_doc").join(labels, F.col("class") == F.col("node"), "left").select("class", "first_doc", F.coalesce("label", "class").alias("label"))
+    of_class = labelled(classes.select("class", "first_doc"), labels)
     least = of_class.groupBy("label").agg(F.min("first_doc").alias("component_id"))
     named = of_class.join(least, "label").select("class", "component_id")
     out = found.select("doc_id", "n_shingles", "class").join(named, "class", "left")
