@@ -71,17 +71,20 @@ def known(spark) -> DataFrame:
     return rows.select("license", "kind", F.sha2(canonical(F.col("text")), 256).alias("digest")).distinct()
 
 
-def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, the digest of the canonical text, license (null: none known) and notices, the licences that lines name."""
+def scan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", licenses: DataFrame | None = None) -> DataFrame:
+    """doc_id, the digest of the canonical text, license (null: none known) and notices, the licences that lines name.
+
+    licenses: digests of known texts (license, kind, digest; one row a digest of kind text), those of KNOWN by default."""
     listed = known(docs.sparkSession)
-    as_map = lambda kind: listed.where(F.col("kind") == kind).agg(F.map_from_entries(F.collect_list(F.struct("digest", "license"))).alias(kind))
-    text = F.coalesce(F.col(text_col), F.lit(""))
+    # A dozen notices are literals of the plan.
+    notices = F.create_map(*[F.lit(x) for r in listed.where("kind = 'notice'").orderBy("digest").collect() for x in (r["digest"], r["license"])])
+    text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     lines = F.filter(F.split(text, "\n", -1), lambda x: F.regexp_like(x, F.lit(r"(?i)licen[cs]e|spdx")))
     source = docs.select(F.col(id_col).alias("doc_id"), F.sha2(canonical(text), 256).alias("canonical_sha256"), F.transform(lines, lambda x: F.sha2(canonical(x), 256)).alias("line_digests"))
-    # One row of two maps with a fixed number of entries: the hash join is a lookup in them.
-    joined = source.join(F.broadcast(as_map("text").join(as_map("notice"))))
-    named = F.filter(F.transform("line_digests", lambda d: F.try_element_at(F.col("notice"), d)), lambda x: x.isNotNull())
-    return joined.select("doc_id", "canonical_sha256", F.try_element_at(F.col("text"), F.col("canonical_sha256")).alias("license"), F.array_sort(F.array_distinct(named)).alias("notices"), F.size("line_digests").alias("n_license_lines"))
+    texts = (listed if licenses is None else licenses).where("kind = 'text'").select("license", F.col("digest").alias("canonical_sha256"))
+    joined = source.join(F.broadcast(texts) if licenses is None else texts, "canonical_sha256", "left")
+    named = F.filter(F.transform("line_digests", lambda d: F.try_element_at(notices, d)), lambda x: x.isNotNull())
+    return joined.select("doc_id", "canonical_sha256", "license", F.array_sort(F.array_distinct(named)).alias("notices"), F.size("line_digests").alias("n_license_lines"))
 
 
 def sql() -> str:
