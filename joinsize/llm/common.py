@@ -16,13 +16,14 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Folders of our own for sessions without a shared one, as in tests on one machine.
+_OWN: dict[str, str] = {}
+
+
 def shared_folder(spark: SparkSession) -> str:
     """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
-    if not folder:
-        folder = tempfile.mkdtemp(prefix="joinsize-")
-        spark.conf.set("spark.checkpoint.dir", folder)
-    return folder
+    return folder or _OWN.setdefault(spark.sparkContext.applicationId, tempfile.mkdtemp(prefix="joinsize-"))
 
 
 def settle(df: DataFrame) -> DataFrame:
@@ -45,3 +46,10 @@ def bounded_ids(df: DataFrame, id_col: str, most: int, *by: str) -> DataFrame:
     spread = F.xxhash64(F.col(id_col))
     order = Window.partitionBy(*by).orderBy(spread, F.col(id_col))
     return df.select(id_col, *by).withColumn("__rank", F.row_number().over(order)).where(F.col("__rank") <= most).drop("__rank")
+
+
+def clear(spark: SparkSession) -> None:
+    """Remove the tables that `settle` has written in this application; results must have been written by then."""
+    jvm = spark.sparkContext._jvm
+    path = jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark).rstrip('/')}/{spark.sparkContext.applicationId}")
+    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

@@ -1,7 +1,8 @@
 """Language identification by cross-parsing entropy.
 
 Labelled text of each language is held as a suffix automaton. A text is parsed against it into phrases, each the longest
-match with the labelled text from where the last phrase ended; a symbol that doesn't occur there is a phrase of its own.
+match with the labelled text from where the last phrase ended; a symbol that doesn't occur there closes the phrase
+before it.
 Phrases times the bits that point at one, log2 of the labelled text's length, over the text's length estimate the
 entropy of the text crossed with the language, and the language with the least wins.
 
@@ -174,4 +175,6 @@ def identify(docs: DataFrame, parser: CrossParser, id_col: str = "doc_id", text_
                 found = held.value.predict(some["text"].tolist())
                 yield pd.DataFrame({"doc_id": some["doc_id"], "lang_pred": [x[0] for x in found], "score": [x[1] for x in found]})
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInPandas(part, f"doc_id {kind}, lang_pred string, score double")
+    # Ids travel as text: pandas would turn whole numbers beside nulls into floats.
+    source = docs.select(F.col(id_col).cast("string").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    return source.mapInPandas(part, "doc_id string, lang_pred string, score double").withColumn("doc_id", F.col("doc_id").cast(kind))

@@ -108,7 +108,7 @@ def piece_lengths(n: int, longest: int = LONGEST) -> list[int]:
 
 PIECES = T.StructType(
     [
-        T.StructField("doc_id", T.LongType()),
+        T.StructField("doc_id", T.StringType()),
         T.StructField("start", T.LongType()),
         T.StructField("length", T.LongType()),
         T.StructField("ids_crc32", T.LongType()),
@@ -139,12 +139,11 @@ def pack(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col:
                         part = view[4 * at : 4 * (at + length)]
                         rows.append((doc, at, length, zlib.crc32(part), n, bytes(part) if with_ids else None))
                         at += length
-                made = pd.DataFrame(rows, columns=PIECES.names)
-                made["doc_id"] = made["doc_id"].astype("Int64")
-                yield made
+                yield pd.DataFrame(rows, columns=PIECES.names)
 
-    source = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    out = source.mapInPandas(pieces, PIECES)
+    # Ids travel as text: pandas would turn whole numbers beside nulls into floats.
+    source = docs.select(F.col(id_col).cast("string").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    out = source.mapInPandas(pieces, PIECES).withColumn("doc_id", F.col("doc_id").cast(docs.schema[id_col].dataType))
     # A piece is a sequence, so any number that no other row has will do; this one needs no exchange of rows.
     out = out.withColumn("sequence_id", F.monotonically_increasing_id()).withColumn("offset", F.lit(0).cast("long")).withColumn("bucket", F.col("length"))
     return out if with_ids else out.drop("ids")
