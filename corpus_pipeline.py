@@ -10,7 +10,7 @@ from joinsize.llm.common import settle, table
 from joinsize.llm.queries import tokenizer_path
 
 #: Near duplicates here share 80 of 100 shingles of five words; twelve chunks keep a missed pair below one in a million.
-NEAR = near_dup.NearDup(words=5, percent=80, chunks=12, distance=32)
+NEAR = near_dup.NearDup(words=5, percent=80, chunks=12)
 
 
 def measured(docs: DataFrame, columns: list[str]) -> DataFrame:
