@@ -64,6 +64,12 @@ def estimate_sum(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str, f
     return join_size(graph, samples, filters, measure=(table, measure)).select((total / inclusion_probability(graph, p)).alias("estimate"))
 
 
+def estimate_avg(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str, float], table: str, measure: Column, filters: dict[str, Column | str] | None = None) -> DataFrame:
+    """Mean of a table's measure over the join; the probability cancels. Null where the samples' join is empty."""
+    top = join_size(graph, samples, filters, measure=(table, measure)).select(F.col("n").cast("double").alias("s"))
+    return top.crossJoin(F.broadcast(join_size(graph, samples, filters))).select(F.when(F.col("n") > 0, F.col("s") / F.col("n").cast("double")).alias("estimate"))
+
+
 def estimate_semi(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str, float], left: str, right: str) -> DataFrame:
     """Rows of `left` that have a partner: the same samples, with the partners counted once."""
     a, keys = counted(samples[left], graph.columns(left))

@@ -52,8 +52,8 @@ def multiply(parts: list[tuple[DataFrame, tuple[str, ...]]], keep: tuple[str, ..
         at = next((i for i, (_, c) in enumerate(rest) if set(c) & set(cols)), 0)
         df, more = rest.pop(at)
         shared = [c for c in more if c in cols]
-        right = df.withColumnRenamed("n", "m")
-        acc = (acc.join(right, shared) if shared else acc.crossJoin(F.broadcast(right))).withColumn("n", F.col("n") * F.col("m"))
+        right = df.withColumnRenamed("n", "__m")
+        acc = (acc.join(right, shared) if shared else acc.crossJoin(F.broadcast(right))).withColumn("n", F.col("n") * F.col("__m"))
         needed = {c for _, cs in rest for c in cs} | set(keep)
         cols = tuple(c for c in dict.fromkeys((*cols, *more)) if c in needed)
         acc = acc.groupBy(*cols).agg(F.sum("n").alias("n")) if cols else acc.agg(F.sum("n").alias("n"))
@@ -65,6 +65,8 @@ def multiply(parts: list[tuple[DataFrame, tuple[str, ...]]], keep: tuple[str, ..
 def join_size(graph: JoinGraph, tables: dict[str, DataFrame], filters: dict[str, Column | str] | None = None, group_by: dict[str, tuple[str, ...]] | None = None, measure: tuple[str, Column] | None = None) -> DataFrame:
     """n: rows of the filtered join, or the sum of a measure of one table over them, grouped by columns of the tables."""
     filters, group_by = filters or {}, group_by or {}
+    if any(c == "n" for g in group_by.values() for c in g):
+        raise ValueError("the result's count is called n: rename the column to group by")
     parts = [counted(tables[t], graph.columns(t), filters.get(t), group_by.get(t, ()), measure[1] if measure and measure[0] == t else None) for t in graph.tables]
     return multiply(parts, tuple(c for g in group_by.values() for c in g))
 

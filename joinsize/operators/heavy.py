@@ -102,9 +102,13 @@ def exact_frequent(freq: DataFrame, m: int) -> DataFrame:
     return freq.orderBy(F.desc("f"), "v").limit(m).select("v", F.col("f").alias("est"), F.lit(0).cast("long").alias("err"))
 
 
-def approximate_frequent(df: DataFrame, key: str, m: int) -> DataFrame:
-    """The engine's own bounded summary, approx_top_k."""
-    top = df.where(F.col(key).isNotNull()).select(F.expr(f"approx_top_k({key}, {m})").alias("top")).select(F.explode("top").alias("t"))
+def approximate_frequent(df: DataFrame, key: str, m: int, source: str = "approx_top_k") -> DataFrame:
+    """The engine's own bounded summaries: approx_top_k, or freqItems, which lists values without counts."""
+    known = df.where(F.col(key).isNotNull())
+    if source == "freq_items":
+        listed = known.freqItems([key], 1 / m).select(F.explode(F.col(f"{key}_freqItems")).alias("v"))
+        return listed.select("v", F.lit(None).cast("long").alias("est"), F.lit(None).cast("long").alias("err"))
+    top = known.select(F.expr(f"approx_top_k({key}, {m})").alias("top")).select(F.explode("top").alias("t"))
     return top.select(F.col("t.item").alias("v"), F.col("t.count").alias("est"), F.lit(None).cast("long").alias("err"))
 
 

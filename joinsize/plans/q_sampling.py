@@ -512,9 +512,8 @@ b as (select cast(sum(f * x * x * y * y) as double) l, cast(sum(f * x * y * y) a
 p as (select cast(sum(x * g * g) as double) p from (select k0, x, sum(f * y) g from r group by 1, 2)), s as (select cast(sum(y * g * g) as double) s from (select k1, y, sum(f * x) g from r group by 1, 2))
 select round({N(9.0)} * l + {N(4.0)} * p + {N(4.0)} * s + {N(36.0)} * lp + {N(36.0)} * ls + {N(16.0)} * ps + {N(144.0)} * lps, 3) variance from b, p, s""")
 def var_bern_star3(spark, d):
-    fact = t(spark, d, "lineitem").groupBy(F.col("l_partkey").alias("k0"), F.col("l_suppkey").alias("k1")).agg(F.count(F.lit(1)).alias("n"))
-    dims = tuple(t(spark, d, x).groupBy(F.col(c).alias(k)).agg(F.count(F.lit(1)).alias("n")) for x, c, k in (("part", "p_partkey", "k0"), ("supplier", "s_suppkey", "k1")))
-    return var.var_bernoulli_star(fact, dims, (0.1, 0.2, 0.2)).select(F.round("variance", 3).alias("variance"))
+    p = {"lineitem": 0.1, "part": 0.2, "supplier": 0.2}
+    return var.var_bernoulli_n(STAR, tables(spark, d, STAR), p).select(F.round("variance", 3).alias("variance"))
 
 
 _q = class_probabilities(STAR, PS)

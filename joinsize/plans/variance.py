@@ -5,11 +5,14 @@ exact decimals; they become doubles in the last step."""
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.exact import COUNT
+from ..operators.exact import COUNT, counted
 from ..operators.threshold import ftc_probability
+from .graph import JoinGraph
 
 
 def total(expr: Column) -> Column:
@@ -82,17 +85,28 @@ def var_ftc(pairs: DataFrame, k1: int, k2: int, f1c: str = "f1", f2c: str = "f2"
     return pairs.agg(F.coalesce(F.sum((ratio - 1) * x * x * y * y), F.lit(0.0)).alias("variance"))
 
 
-def var_bernoulli_star(fact: DataFrame, dims: tuple[DataFrame, DataFrame], p: tuple[float, float, float]) -> DataFrame:
-    """Three tables, the fact table joined with two others: every set of tables adds the product of (1 / p - 1) over
-    it times the squared join counts of its rows. fact: k0, k1, n; dims: (k0, n) and (k1, n)."""
-    rows = fact.select("k0", "k1", F.col("n").alias("f")).join(dims[0].select("k0", F.col("n").alias("x")), "k0").join(dims[1].select("k1", F.col("n").alias("y")), "k1")
-    f, x, y = (F.col(n).cast(COUNT) for n in ("f", "x", "y"))
-    by = lambda key, inner, other: rows.groupBy(key, other).agg(F.sum(inner).alias("g")).agg(total(F.col(other).cast(COUNT) * F.col("g") * F.col("g")).alias("v"))
-    base = rows.agg(total(f * x * x * y * y).alias("l"), total(f * x * y * y).alias("lp"), total(f * x * x * y).alias("ls"), total(x * y * f * f).alias("ps"), total(f * x * y).alias("lps"))
-    one = base.crossJoin(F.broadcast(by("k0", f * y, "x").withColumnRenamed("v", "p"))).crossJoin(F.broadcast(by("k1", f * x, "y").withColumnRenamed("v", "s")))
-    wl, wp, ws = (1 / q - 1 for q in p)
-    v = wl * F.col("l") + wp * F.col("p") + ws * F.col("s") + wl * wp * F.col("lp") + wl * ws * F.col("ls") + wp * ws * F.col("ps") + wl * wp * ws * F.col("lps")
-    return one.select(v.alias("variance"))
+def var_bernoulli_n(graph: JoinGraph, tables: dict[str, DataFrame], p: dict[str, float], filters: dict | None = None) -> DataFrame:
+    """Any number of tables: every set of tables adds the product of (1 / p - 1) over it, times the squared numbers of
+    output rows that hold a combination of its rows. Rows with equal keys are counted, not enumerated."""
+    names = graph.tables
+    rows = None
+    for i, t in enumerate(names):
+        df, keys = counted(tables[t], graph.columns(t), (filters or {}).get(t))
+        df = df.withColumnRenamed("n", f"n{i}")
+        rows = df if rows is None else rows.join(df, [k for k in keys if k in rows.columns])
+    out = None
+    for members in range(1, 1 << len(names)):
+        inside = [i for i in range(len(names)) if members >> i & 1]
+        keys = [k for k in graph.class_names() if any(k in graph.columns(names[i]) for i in inside)]
+        rest = reduce(lambda x, y: x * y, [F.col(f"n{i}") for i in range(len(names)) if i not in inside], F.lit(1).cast(COUNT))
+        combos = reduce(lambda x, y: x * y, [F.col(f"n{i}") for i in inside])
+        weight = 1.0
+        for i in inside:
+            weight *= 1 / p[names[i]] - 1
+        groups = rows.groupBy(*keys, *[f"n{i}" for i in inside]).agg(F.sum(rest.cast(COUNT)).alias("g"))
+        one = groups.agg((weight * total((combos * F.col("g")).cast(COUNT) * F.col("g"))).alias("v"))
+        out = one if out is None else out.unionByName(one)
+    return out.agg(F.sum("v").alias("variance"))
 
 
 def sketch_parts(joint: DataFrame, admissible: DataFrame | None) -> DataFrame:

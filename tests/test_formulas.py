@@ -207,3 +207,43 @@ def test_golden_errors(spark):
     for p, bern, corr, k, sign in ((0.001, 8.2058, 0.8570, 8, 0.5125), (0.01, 0.8560, 0.2698, 82, 0.1601), (0.1, 0.1123, 0.0813, 825, 0.0505)):
         for frame, v, want in ((m, var.var_bernoulli(p, p), bern), (m, var.var_correlated(p), corr), (o, var.var_sketch(k), sign)):
             assert one(frame.select(F.sqrt(v) / F.col("j"))) == pytest.approx(want, abs=6e-5)
+
+
+def test_bernoulli_over_three_tables_by_enumeration(star):
+    """All patterns of the 8 rows of the star, at unequal probabilities."""
+    rows = {"fact": [(1, "x"), (1, "x"), (1, "y"), (2, "x")], "d1": [1, 2], "d2": ["x", "y"]}
+    p = {"fact": 0.5, "d1": 0.25, "d2": 0.75}
+    first = second = 0.0
+    for bits in itertools.product((0, 1), repeat=8):
+        kept, weight = dict(zip([(t, i) for t in rows for i in range(len(rows[t]))], bits)), 1.0
+        for (t, _), b in kept.items():
+            weight *= p[t] if b else 1 - p[t]
+        n = sum(kept["fact", i] and kept["d1", rows["d1"].index(a)] and kept["d2", rows["d2"].index(b)] for i, (a, b) in enumerate(rows["fact"]))
+        e = n / (0.5 * 0.25 * 0.75)
+        first, second = first + weight * e, second + weight * e * e
+    assert first == pytest.approx(4)
+    assert one(var.var_bernoulli_n(STAR, star, p)) == pytest.approx(second - first**2)
+
+
+def test_bernoulli_over_two_tables_is_the_same(spark, toy):
+    g = JoinGraph.of("x.k = y.k")
+    t = {"x": spark.createDataFrame([("a",)] * 2 + [("b",)] + [("c",)] * 3, "k string"), "y": spark.createDataFrame([("a",)] + [("b",)] * 4 + [("d",)] * 2, "k string")}
+    assert one(var.var_bernoulli_n(g, t, {"x": 0.5, "y": 0.5})) == 32
+
+
+def test_front_door(spark):
+    from joinsize.operators.estimate import estimate
+
+    g = JoinGraph.of("x.k = y.k")
+    t = {"x": spark.createDataFrame([(1, 2.0), (1, 4.0), (2, 9.0)], "k long, m double"), "y": spark.createDataFrame([(1,), (2,), (2,)], "k long")}
+    p = {"x": 1.0, "y": 1.0}
+    for m in ("corr", "bern"):
+        assert estimate(g, t, p, m, {"x": "m < 5"}).collect()[0]["estimate"] == 2
+    assert estimate(g, t, p, with_ci=True).collect()[0]["lo"] == 4
+    assert {r["m"]: r["estimate"] for r in estimate(g, t, p, group_by={"x": ("m",)}).collect()} == {2.0: 1, 4.0: 1, 9.0: 2}
+    s = {n: ftc_sample(df, "k", 1, draw_hash(1, "k0")) for n, df in t.items()}
+    assert estimate(g, s, {"x": 1, "y": 1}, "ftc", {"x": "m < 5"}).collect()[0]["estimate"] == 2
+    assert correlated.estimate_avg(g, t, p, "x", F.col("m").cast("decimal(20,2)")).collect()[0][0] == 6
+    for bad in ({"method": "bern", "with_ci": True}, {"method": "ftc", "group_by": {"x": ("m",)}}, {"method": "none"}):
+        with pytest.raises(UnsupportedByMethod):
+            estimate(g, t, p, **bad)
