@@ -13,9 +13,11 @@ from __future__ import annotations
 
 import math
 import re
+from array import array
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -29,7 +31,7 @@ WORD = re.compile(r"[^\W_]+")
 #: Lengths of the word beginnings that are features beside the words.
 BEGINNINGS = (4, 5, 6)
 #: Entries of a worker's memory of word weights, after which it starts anew.
-KNOWN_WORDS = 300_000
+KNOWN_WORDS = 150_000
 
 
 def traits(word: str) -> list[str]:
@@ -41,8 +43,8 @@ def traits(word: str) -> list[str]:
 class TrainingBounds:
     """What may be gathered for the fit: documents of each label, and characters of one document."""
 
-    positives: int = 2000
-    negatives: int = 4000
+    positives: int = 1800
+    negatives: int = 3600
     longest_text: int = 20_000
     least_documents: int = 8
     steps: int = 200
@@ -119,18 +121,28 @@ def fit(texts: list[str], labels: list[int], weights: list[float], bounds: Train
     share = float((y * c).sum() / c.sum()) if len(y) else 0.0
     if not 0 < share < 1:
         return SentenceModel(constant=share)
-    bags = [[set(x) for x in (WORD.findall(s) for s in SENTENCE_END.split((t or "").lower())) if x] for t in texts]
-    spread = Counter(f for bag in bags for f in {f for w in set().union(*bag) for f in traits(w)})
+    # Two passes over the texts, so that no more than one of them is held in words.
+    spread: Counter[str] = Counter()
+    for t in texts:
+        spread.update({f for w in set(WORD.findall((t or "").lower())) for f in traits(w)})
     vocabulary = {w: i for i, w in enumerate(sorted(w for w, n in spread.items() if n >= bounds.least_documents))}
-    sizes = np.array([len(b) for b in bags])
-    doc_of = np.repeat(np.arange(len(bags)), sizes)
-    sentences = [s for b in bags for s in b]
-    columns = {w: [vocabulary[f] for f in traits(w) if f in vocabulary] for w in set().union(*sentences)}
-    rows = [[i for w in s for i in columns[w]] for s in sentences]
-    at = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-    col = np.array([i for r in rows for i in r], dtype=np.int64)
-    n_docs, n_sent, n_words = len(bags), len(sentences), len(vocabulary)
-    w, b = np.zeros(n_words), math.log(share / max(1.0, sizes.mean()))
+    del spread
+    columns: dict[str, tuple[int, ...]] = {}
+    doc_of, at, col, n_sent = array("i"), array("i"), array("i"), 0
+    for d, t in enumerate(texts):
+        for part in SENTENCE_END.split((t or "").lower()):
+            if words := set(WORD.findall(part)):
+                for w in words:
+                    if (own := columns.get(w)) is None:
+                        own = columns[w] = tuple(vocabulary[f] for f in traits(w) if f in vocabulary)
+                    col.extend(own)
+                    at.extend([n_sent] * len(own))
+                doc_of.append(d)
+                n_sent += 1
+    del columns
+    doc_of, at, col = (np.frombuffer(x, dtype=np.int32) if len(x) else np.zeros(0, dtype=np.int32) for x in (doc_of, at, col))
+    n_docs, n_words = len(texts), len(vocabulary)
+    w, b = np.zeros(n_words), math.log(share / max(1.0, n_sent / n_docs))
     m1, m2, mb1, mb2 = np.zeros(n_words), np.zeros(n_words), 0.0, 0.0
     c = c / c.sum()
     for step in range(1, bounds.steps + 1):
@@ -157,8 +169,8 @@ def train(docs: DataFrame, labels: DataFrame, bounds: TrainingBounds = TrainingB
     marked = labels.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("toxic")).where(F.col("id").isNotNull() & F.col("toxic").isNotNull() & ~held_out(F.col("id")))
     marked = marked.groupBy("id").agg(F.max("toxic").alias("toxic")).withColumn("toxic", (F.col("toxic") > 0).cast("int"))
     shares = {r["toxic"]: r["count"] for r in marked.groupBy("toxic").count().collect()}
-    chosen = bounded_ids(marked, "id", max(bounds.positives, bounds.negatives), "toxic")
-    chosen = chosen.where("toxic = 0").limit(bounds.negatives).unionAll(bounded_ids(marked.where("toxic = 1"), "id", bounds.positives, "toxic"))
+    most = {0: bounds.negatives, 1: bounds.positives}
+    chosen = reduce(DataFrame.unionAll, [bounded_ids(marked.where(F.col("toxic") == t), "id", n, "toxic") for t, n in most.items()])
     texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where(F.length("text") <= bounds.longest_text)
     got = texts.join(F.broadcast(chosen), "id").groupBy("id").agg(F.first("toxic").alias("toxic"), F.max("text").alias("text")).toPandas().sort_values("id")
     seen = got["toxic"].value_counts()
@@ -178,8 +190,10 @@ def score(docs: DataFrame, model: SentenceModel, id_col: str = "doc_id", text_co
             spans = [[{"start": a, "end": b, "score": p} for a, b, p in m.locate(t)] if s >= 0.25 and m.constant is None else [] for t, (s, _) in zip(batch["text"], found)]
             yield pd.DataFrame({"doc_id": batch["doc_id"], "score": [x[0] for x in found], "n_sentences": [x[1] for x in found], "offending": spans})
 
-    source = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text"))
-    return source.mapInPandas(part, f"doc_id {kind}, score double, n_sentences long, offending array<struct<start: long, end: long, score: double>>")
+    # Ids travel as text: pandas would turn whole numbers beside nulls into floats.
+    source = docs.select(F.col(id_col).cast("string").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
+    out = source.mapInPandas(part, "doc_id string, score double, n_sentences long, offending array<struct<start: long, end: long, score: double>>")
+    return out.withColumn("doc_id", F.col("doc_id").cast(kind))
 
 
 def keep_clean(docs: DataFrame, model: SentenceModel, least: float = 0.5, text_col: str = "text") -> DataFrame:
