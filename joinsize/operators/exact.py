@@ -8,7 +8,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.graph import JoinGraph
+from ..plans.graph import GraphError, JoinGraph
 
 COUNT = "decimal(38,0)"
 
@@ -49,11 +49,13 @@ def multiply(parts: list[tuple[DataFrame, tuple[str, ...]]], keep: tuple[str, ..
     """Sum of products of counts over all class values, grouped by `keep`: the size of the join."""
     (acc, cols), rest = parts[0], list(parts[1:])
     while rest:
-        at = next((i for i, (_, c) in enumerate(rest) if set(c) & set(cols)), 0)
+        at = next((i for i, (_, c) in enumerate(rest) if set(c) & set(cols)), None)
+        if at is None:
+            raise GraphError("the join graph is not connected")
         df, more = rest.pop(at)
         shared = [c for c in more if c in cols]
         right = df.withColumnRenamed("n", "__m")
-        acc = (acc.join(right, shared) if shared else acc.crossJoin(F.broadcast(right))).withColumn("n", F.col("n") * F.col("__m"))
+        acc = acc.join(right, shared).withColumn("n", F.col("n") * F.col("__m"))
         needed = {c for _, cs in rest for c in cs} | set(keep)
         cols = tuple(c for c in dict.fromkeys((*cols, *more)) if c in needed)
         acc = acc.groupBy(*cols).agg(F.sum("n").alias("n")) if cols else acc.agg(F.sum("n").alias("n"))

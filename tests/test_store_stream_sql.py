@@ -118,3 +118,21 @@ def test_sketches_add_up(spark):
     cols = {"k0": F.col("o_custkey")}
     parts = [sketch.sign_sketch(orders.where(c), cols, a) for c in ("o_orderkey % 2 = 0", "o_orderkey % 2 <> 0")]
     assert sorted(map(tuple, sketch.add(*parts).collect())) == sorted(map(tuple, sketch.sign_sketch(orders, cols, a).collect()))
+
+
+def test_streams_joined_within_an_interval(spark, tmp_path):
+    events = spark.read.parquet(f"{SF}/events.parquet")
+    batch = events.select("user_id", F.col("ts").cast("timestamp").alias("ts"))
+    a, b = batch.select(F.col("user_id").alias("u"), F.col("ts").alias("x")), batch.select(F.col("user_id").alias("w"), F.col("ts").alias("y"))
+    want = a.join(b, (F.col("u") == F.col("w")) & (F.col("y") >= F.col("x")) & (F.col("y") <= F.col("x") + F.expr("interval 6 hours"))).count()
+    left, right = (streams.event_time(streams.file_stream(spark, f"{SF}/events.parquet")) for _ in range(2))
+    q = streams.stream_join(left, right, "user_id", within="6 hours").writeStream.outputMode("append").format("memory").queryName("near").option("checkpointLocation", str(tmp_path / "j")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert spark.table("near").count() == want > 1000
+
+
+def test_session_windows(spark):
+    timed = streams.event_time(streams.file_stream(spark, f"{SF}/events.parquet"))
+    q = streams.session_counts(timed, "user_id", gap="2 hours").writeStream.outputMode("complete").format("memory").queryName("sessions").trigger(availableNow=True).start()
+    q.awaitTermination()
+    assert spark.table("sessions").agg(F.sum("n")).collect()[0][0] == 1000
