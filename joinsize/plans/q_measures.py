@@ -10,8 +10,8 @@ from ..operators import correlated, exact, sketch
 from . import oracle as o
 from . import report, trials
 from . import variance as var
-from .graph import plan_probabilities
-from .q_sampling import CITY, CHAIN, HOT, HOT_SQL, M, STAR, TWO, H, hot_orders, join_sql, sample_sql, samples, t
+from .graph import class_probabilities, inclusion_probability, plan_probabilities
+from .q_sampling import CHAIN, HOT_SQL, LINE_SQL, STAR, TWO, H, M, hot_orders, join_sql, line_key, sample_sql, samples, t
 from .workloads import dedupe_keys, pad_unmatched_keys, replicate_rows
 
 QUERIES: dict = {}
@@ -210,8 +210,8 @@ def sweep(pairs: dict[float, tuple], ps=(0.01,), runs=100):
     return run, " union all ".join(f"select {N(float(x))} limit_, * from ({s})" for x, (_, s) in made.items())
 
 
-put("w6_nation_filter", sweep({x: (f"c_nationkey < {x}", ("c_nationkey", 0, x - 1)) for x in (5, 15, 25)}))
-put("w7_balance_filter", sweep({x: (f"c_acctbal < {x}", ("floor(c_acctbal / 100)", -10, x // 100 - 1)) for x in (2000, 6000, 10000)}))
+put("w6_nation_filter", sweep({x: (f"c_nationkey < {x}", ("c_nationkey", 0, x - 1)) for x in (1, 5, 10, 15, 20, 25)}))
+put("w7_balance_filter", sweep({x: (f"c_acctbal < {x}", ("floor(c_acctbal / 100)", -10, x // 100 - 1)) for x in (0, 2000, 4000, 6000, 8000, 10000)}))
 
 _cases = {"none": (BASE, None), "nation": (filtered("c_nationkey < 13"), ("c_nationkey", 0, 12)), "balance": (filtered("c_acctbal < 5000"), ("floor(c_acctbal / 100)", -10, 49))}
 
@@ -315,21 +315,58 @@ def sample_sizes(spark, d):
 # Three tables
 
 
-def star_trials(spark, d, p, n, cond="true"):
-    """Correlated trials of the star: key vectors meet every redraw of the two classes' hashes."""
+def graph_trials(spark, d, graph, p, n, filters=None):
+    """Correlated trials of any join graph: key vectors of the join meet every redraw of its classes' hashes."""
     from ..functions.hashing import drawn, drawn_hash
 
-    tabs = {x: t(spark, d, x) for x in STAR.tables}
-    vectors = correlated.key_vectors(STAR, tabs, {"supplier": cond}).withColumn("n", F.col("n").cast("long"))
-    q = o.below(p**0.5)
-    met = vectors.crossJoin(F.broadcast(drawn(spark, n, SEED, ["k0", "k1"]))).where((drawn_hash("k0").bucket(F.col("k0")) < q) & (drawn_hash("k1").bucket(F.col("k1")) < q))
-    wide = met.groupBy("trial").agg(F.sum("n").alias("n0"))
-    return trials.long_form(wide, spark, n, {"n0": p})
+    classes, q = graph.class_names(), class_probabilities(graph, p)
+    vectors = correlated.key_vectors(graph, {x: t(spark, d, x) for x in graph.tables}, filters).withColumn("n", F.col("n").cast("long"))
+    met = vectors.crossJoin(F.broadcast(drawn(spark, n, SEED, [f"h{k}" for k in classes])))
+    for k in classes:
+        met = met.where(drawn_hash(f"h{k}").bucket(F.col(k)) < o.below(q[k]))
+    return trials.long_form(met.groupBy("trial").agg(F.sum("n").alias("n0")), spark, n, {"n0": inclusion_probability(graph, p)})
 
 
-def star_sql(p, n, cond="true"):
-    q = o.below(p**0.5)
-    return f"(with r as materialized ({o.drawn(n, SEED, ['k0', 'k1'])}), v as (select l_partkey k0v, l_suppkey k1v, count(*) n from lineitem join part on l_partkey = p_partkey join supplier on l_suppkey = s_suppkey where {cond} group by 1, 2), w as (select trial, sum(n) n from v, r where {o.bucket('k0v', 'k0')} < {q} and {o.bucket('k1v', 'k1')} < {q} group by 1) select {N(p)} p, trial, coalesce(n, 0) n from (select t trial from range({n}) x(t)) left join w using (trial))"
+def graph_sql(graph, p, n, cond="true"):
+    classes, q = graph.class_names(), class_probabilities(graph, p)
+    first = {}
+    for a, k in graph.classes().items():
+        first.setdefault(k, a)
+    cols, on = ", ".join(f"{a} v_{k}" for k, a in first.items()), " and ".join(f"{a} = {b}" for a, b in graph.edges)
+    tests = " and ".join(f"{o.bucket(f'v_{k}', f'h{k}')} < {o.below(q[k])}" for k in classes)
+    return f"(with r as materialized ({o.drawn(n, SEED, [f'h{k}' for k in classes])}), v as (select {cols}, count(*) n from {', '.join(graph.tables)} where {on} and {cond} group by all), w as (select trial, sum(n) n from v, r where {tests} group by trial) select {N(inclusion_probability(graph, p))} p, trial, coalesce(n, 0) n from (select t trial from range({n}) x(t)) left join w using (trial))"
+
+
+STAR_RIDS = {"lineitem": LINE_SQL, "part": "p_partkey", "supplier": "s_suppkey"}
+CHAIN_RIDS = {"customer": "c_custkey", "orders": "o_orderkey", "lineitem": LINE_SQL}
+
+
+def graph_bernoulli(spark, d, graph, p, n, filters=None):
+    """Bernoulli trials of any join graph: rows meet every redraw, and counts by redraw and class values are joined."""
+    from ..functions.hashing import drawn, drawn_hash
+
+    parts = []
+    for i, x in enumerate(graph.tables):
+        rid = line_key() if x == "lineitem" else F.col({**STAR_RIDS, **CHAIN_RIDS}[x])
+        rows = t(spark, d, x).where((filters or {}).get(x, "true")).select(*[F.col(c[0]).alias(k) for k, c in graph.columns(x).items()], rid.alias("rid"))
+        met = rows.crossJoin(F.broadcast(drawn(spark, n, SEED, [f"r{i}"]))).where(drawn_hash(f"r{i}").bucket(F.col("rid")) < o.below(p[x]))
+        keys = ("trial", *graph.columns(x))
+        parts.append((met.groupBy(*keys).agg(F.count(F.lit(1)).cast(exact.COUNT).alias("n")), keys))
+    wide = exact.multiply(parts, ("trial",)).select("trial", F.col("n").cast("long").alias("n0"))
+    scale = 1.0
+    for x in graph.tables:
+        scale *= p[x]
+    return trials.long_form(wide, spark, n, {"n0": scale})
+
+
+def graph_bernoulli_sql(graph, p, n, cond="true"):
+    scale, rel, draws = 1.0, [], []
+    for i, x in enumerate(graph.tables):
+        scale *= p[x]
+        draws.append(f"c{i} as materialized ({o.drawn(n, SEED, [f'r{i}'])})")
+        rel.append(f"(select * from (select *, {({**STAR_RIDS, **CHAIN_RIDS})[x]} rid from {x}), c{i} where {o.bucket('rid', f'r{i}')} < {o.below(p[x])}) {x}")
+    on = " and ".join([*(f"{a} = {b}" for a, b in graph.edges), *(f"{graph.tables[0]}.trial = {x}.trial" for x in graph.tables[1:])])
+    return f"(with {', '.join(draws)}, w as (select {graph.tables[0]}.trial, count(*) n from {', '.join(rel)} where {on} and {cond} group by 1) select {N(scale)} p, trial, coalesce(n, 0) n from (select t trial from range({n}) x(t)) left join w using (trial))"
 
 
 def star_sketch(spark, d, k, n, late=False):
@@ -351,23 +388,33 @@ c as (select atom, sum(x * {o.sign('v', 'k1')}{psi}) s from (select s_suppkey v{
 select atom // {k} trial, sum(cast(a.s as hugeint) * b.s * c.s{' * e.s' if late else ''}) n from a join b using (atom) join c using (atom) {rng} group by 1)"""
 
 
-def star_errors(cond, late):
-    p, runs, k, n = 0.05, 100, 20, 10
+def graph_errors(graph, anchor, p_anchor, sketches, runs=100, filters=None, cond="true"):
+    """method, trials, mean and relative error of Bernoulli, correlated and sketch estimates of a join of several tables.
+    sketches: (frame of trials, SQL of it, atoms), or None."""
+    p = plan_probabilities(graph, anchor, p_anchor)
 
     def run(spark, d):
-        truth = exact.exact_join_size(STAR, {x: t(spark, d, x) for x in STAR.tables}, {"supplier": cond}).select(F.col("join_size").cast("double").alias("truth"))
-        a = trials.spread(star_trials(spark, d, p, runs, cond), F.col("p"), "p").select(F.lit("corr").alias("method"), "trials", "mean", "sd")
-        b = trials.spread(star_sketch(spark, d, k, n, late), F.lit(float(k))).select(F.lit("sign").alias("method"), "trials", "mean", "sd")
-        both = a.unionByName(b).crossJoin(F.broadcast(truth))
+        truth = exact.exact_join_size(graph, {x: t(spark, d, x) for x in graph.tables}, filters).select(F.col("join_size").cast("double").alias("truth"))
+        parts = [(m, trials.spread(f(spark, d, graph, p, runs, filters), F.col("p"), "p")) for m, f in (("bern", graph_bernoulli), ("corr", graph_trials))]
+        if sketches:
+            parts.append(("sign", trials.spread(sketches[0](spark, d), F.lit(float(sketches[2])))))
+        both = None
+        for m, s in parts:
+            one = s.select(F.lit(m).alias("method"), "trials", "mean", "sd")
+            both = one if both is None else both.unionByName(one)
+        both = both.crossJoin(F.broadcast(truth))
         return both.select("method", "trials", F.round(F.col("mean") / F.col("truth"), 6).alias("mean_ratio"), F.round(F.col("sd") / F.col("truth"), 6).alias("relative_error"))
 
-    sql = f"""select method, trials, round(mean / truth, 6) mean_ratio, round(sd / truth, 6) relative_error from (select 'corr' as "method", trials, mean, sd from ({o.spread('p', 'p', star_sql(p, runs, cond) + ' t')})
-union all select 'sign', trials, mean, sd from ({o.spread(N(float(k)), relation=star_sketch_sql(k, n, late) + ' t')})), (select cast(count(*) as double) truth from lineitem join part on l_partkey = p_partkey join supplier on l_suppkey = s_suppkey where {cond})"""
-    return run, sql
+    parts = [f"select '{m}' as \"method\", trials, mean, sd from ({o.spread('p', 'p', f(graph, p, runs, cond) + ' t')})" for m, f in (("bern", graph_bernoulli_sql), ("corr", graph_sql))]
+    if sketches:
+        parts.append(f"select 'sign', trials, mean, sd from ({o.spread(N(float(sketches[2])), relation=sketches[1] + ' t')})")
+    on = " and ".join(f"{a} = {b}" for a, b in graph.edges)
+    return run, f"select method, trials, round(mean / truth, 6) mean_ratio, round(sd / truth, 6) relative_error from ({' union all '.join(parts)}), (select cast(count(*) as double) truth from {', '.join(graph.tables)} where {on} and {cond})"
 
 
-put("w10_star3", star_errors("true", False))
-put("w11_star3_filtered", star_errors("s_nationkey < 13", True))
+put("w10_star3", graph_errors(STAR, "lineitem", 0.05, (lambda s, d: star_sketch(s, d, 20, 10), star_sketch_sql(20, 10), 20)))
+put("w10_chain3", graph_errors(CHAIN, "orders", 0.05, None))
+put("w11_star3_filtered", graph_errors(STAR, "lineitem", 0.05, (lambda s, d: star_sketch(s, d, 20, 10, True), star_sketch_sql(20, 10, True), 20), filters={"supplier": "s_nationkey < 13"}, cond="s_nationkey < 13"))
 
 
 # One pass for many filters, self-joins, heavy values, other keys
@@ -442,6 +489,23 @@ put("w16_conversations", generic("x.conv_id = y.conv_id", 0.5, {"x": "role = 'us
 put("w16_event_props", generic("events.user_id = customer.c_custkey", 0.5, {"events": "cast(get_json_object(props, '$.k') as int) < 50"}, {"events": "events", "customer": "customer"}, "cast(json_extract_string(props, '$.k') as int) < 50"))
 
 
+_host = "regexp_extract(url, '://([^/:?#]+)', 1)"
+_hkey = f"cast(('0x' || substr(md5({_host}), 1, 7)) as bigint)"
+
+
+@twin(f"with p as (select {_hkey} k from pages), s as (select k, count(*) c from p group by k) select cast(sum(c * c) filter ({o.kept('k', H['k0'], 0.5)}) as bigint) sample_join, cast(sum(c * c) filter ({o.kept('k', H['k0'], 0.5)}) as double) / {N(0.5)} estimate, cast(sum(c * c) as bigint) join_size from s")
+def w16_page_hosts(spark, d):
+    """A text key: pages of the same host, the key folded to a number."""
+    from ..functions.hashing import fold_key
+    from .graph import JoinGraph
+
+    g = JoinGraph.of("x.k = y.k")
+    pages = t(spark, d, "pages").select(fold_key(F.regexp_extract("url", "://([^/:?#]+)", 1)).alias("k"))
+    s = correlated.correlated_sample(pages, g, "x", 0.5, H)
+    est = correlated.estimate_correlated(g, {"x": s, "y": s}, {"x": 0.5, "y": 0.5}).select("sample_join", "estimate")
+    return est.crossJoin(F.broadcast(exact.exact_join_size(g, {"x": pages, "y": pages})))
+
+
 @twin(f"""with s as (select * from {sample_sql(TWO, 'orders', _P)}), c as (select c_custkey v, count(*) n from {sample_sql(TWO, 'customer', _P)} group by 1),
 m as (select cast(date_trunc('month', o_orderdate) as date) as "month", sum(n) n from s join c on o_custkey = v group by 1)
 select "month", cast(n as bigint) in_month, cast(cast(sum(n) over (order by "month") as double) / {N(0.2)} as double) estimate_so_far from m""")

@@ -121,8 +121,13 @@ LINE = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber"]
 SP = {"lineitem": 0.2, "part": 0.5, "supplier": 0.5}
 
 
+def line_key():
+    """Rows of lineitem have no short key: several columns are folded."""
+    return fold_key(*[F.col(c) for c in LINE], F.col("l_quantity").cast("long"), F.floor(F.col("l_extendedprice")).cast("long"))
+
+
 def bern_samples(spark, d, p):
-    rid = {k: F.col(v) for k, v in RID.items()} | {"lineitem": fold_key(*[F.col(c) for c in LINE], F.col("l_quantity").cast("long"), F.floor(F.col("l_extendedprice")).cast("long"))}
+    rid = {k: F.col(v) for k, v in RID.items()} | {"lineitem": line_key()}
     return {n: bernoulli.bernoulli_sample(t(spark, d, n), x, rid[n], ROW[f"row_{n}"]) for n, x in p.items()}
 
 

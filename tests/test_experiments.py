@@ -93,3 +93,24 @@ def test_star_by_subsets_is_right_and_the_printed_form_is_not(spark):
     t = tables(spark, D, STAR)
     assert var_correlated_n(STAR, t, p).collect()[0][0] ** 0.5 / size == pytest.approx(0.3107, abs=2e-4)
     assert var_correlated_n(STAR, t, p, "as_printed").collect()[0][0] ** 0.5 / size == pytest.approx(0.0464, abs=2e-4)
+
+
+def test_several_tables(spark):
+    """On the chain, whose joins are by unique keys, correlated samples beat Bernoulli's. On the star, where two classes
+    of keys make output rows hang together, they are about even. Under a filter the sketch is far behind both."""
+    r = {(n, x["method"]): x["relative_error"] for n in ("w10_star3", "w10_chain3", "w11_star3_filtered") for x in table(spark, n)}
+    assert r["w10_chain3", "corr"] < 0.75 * r["w10_chain3", "bern"]
+    assert 0.6 < r["w10_star3", "corr"] / r["w10_star3", "bern"] < 1.7
+    assert r["w11_star3_filtered", "sign"] > 3 * max(r["w11_star3_filtered", "corr"], r["w11_star3_filtered", "bern"])
+
+
+def test_star_trials_agree_with_both_closed_forms(spark):
+    from joinsize.operators.correlated import var_correlated_n
+    from joinsize.plans.graph import plan_probabilities
+    from joinsize.plans.q_sampling import STAR, tables
+    from joinsize.plans.variance import var_bernoulli_n
+
+    p, t = plan_probabilities(STAR, "lineitem", 0.05), tables(spark, D, STAR)
+    r = {x["method"]: x["relative_error"] for x in table(spark, "w10_star3")}
+    for m, f in (("corr", var_correlated_n), ("bern", var_bernoulli_n)):
+        assert r[m] == pytest.approx(f(STAR, t, p).collect()[0][0] ** 0.5 / 60_000, rel=0.3)
