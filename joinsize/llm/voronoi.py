@@ -31,12 +31,12 @@ from .blocks import best_first, rows, usable
 class Cells:
     pivots: int = 16
     chunk_rows: int = 8192
-    #: Components beyond this don't fit the search: the products must be exact in a long.
-    largest: float = 2.0**26
 
 
 def whole(vector: str, factor: int) -> str:
-    return f"transform({vector}, x -> floor({factor} * cast(x as double)))"
+    """floor, as a double: from 2 ** 52 on, doubles are whole already, and may not fit the long that floor gives."""
+    y = f"{factor} * cast(x as double)"
+    return f"transform({vector}, x -> if(abs({y}) < 4503599627370496D, cast(floor({y}) as double), {y}))"
 
 
 def cells_of(v: np.ndarray, pivots: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -47,10 +47,12 @@ def cells_of(v: np.ndarray, pivots: np.ndarray) -> tuple[np.ndarray, np.ndarray]
 
 
 def exact_products(q: np.ndarray, d: np.ndarray) -> np.ndarray:
-    """Inner products of whole numbers, exact: in doubles where they stay below 2 ** 53, else in integers of any size."""
+    """Inner products of whole numbers, exact: in doubles where they stay below 2 ** 53, else in integers of any size.
+    What doesn't fit a long is the nearest long."""
     if not len(q) or not len(d) or np.abs(q).max(initial=0) * np.abs(d).max(initial=0) * q.shape[1] < 2.0**53:
         return (q @ d.T).astype(np.int64)
-    out = q.astype(np.int64).astype(object) @ d.astype(np.int64).astype(object).T
+    whole_numbers = np.vectorize(int, otypes=[object])
+    out = whole_numbers(q) @ whole_numbers(d).T
     return np.clip(out, -(2**63), 2**63 - 1).astype(np.int64)
 
 
@@ -59,8 +61,8 @@ def top(queries: DataFrame, data: DataFrame, k: int = 5, factor: int = 256, id_c
 
     def side(df: DataFrame) -> DataFrame:
         kept = df.select(F.col(id_col).cast("long").alias("id"), F.col(vector_col).alias("raw")).where(F.col("id").isNotNull() & usable(F.col("raw"), False))
-        kept = kept.select("id", F.expr(whole("raw", factor)).cast("array<double>").alias("v")).withColumn("dim", F.size("v"))
-        return kept.withColumn("checked", F.assert_true(F.array_max(F.transform("v", F.abs)) <= cells.largest, "components are too large")).drop("checked")
+        # Whole numbers, held as doubles: long would overflow where components are huge.
+        return kept.select("id", F.expr(whole("raw", factor)).cast("array<double>").alias("v")).withColumn("dim", F.size("v"))
 
     q, d = side(queries), side(data)
     n_d = d.count()

@@ -101,6 +101,15 @@ def test_bounds_hold():
     assert (abs(near - true) <= x.error[:, None] + x.length[:, None] * y.error[None, :]).all()
 
 
+def test_huge_components(spark):
+    rows = [(0, [1e6, -3.0]), (1, [1e6, 1.0]), (2, [-1e30, 0.5]), (3, [3e38, 3e38]), (50, [1e5, 0.25]), (51, [-0.1, 0.0])]
+    df = vectors(spark, rows)
+    top = 2**63 - 1
+    rows = [(i, list(v)) for i, v in ((r["vec_id"], r["embedding"]) for r in df.collect())]
+    want = brute(rows, 5, lambda a, b: max(-top - 1, min(top, sum(math.floor(256 * x) * math.floor(256 * y) for x, y in zip(a, b)))), True)
+    assert found(voronoi.top(df.where("vec_id % 50 = 0"), df)) == want
+
+
 def test_large_components_are_exact():
     import numpy as np
 
