@@ -53,7 +53,9 @@ def drop_lines(docs: DataFrame, text_col: str = "text", host_col: str = "source"
     marked = docs.withColumns({"__p1": p1, "__p2": p2})
     joined = marked.join(drops.withColumnsRenamed({"p1": "__p1", "p2": "__p2"}), ["__p1", "__p2"], "left")
     parts = F.split(text, "\n", -1)
-    kept = F.array_join(F.transform(F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col("__drop")), lambda i: F.get(parts, i)), "\n")
+    stay = F.array_except(F.sequence(F.lit(0), F.size(parts) - 1), F.col("__drop"))
+    # The lines are bound to a name once; written out inside, the text would be split again for each of them.
+    kept = F.get(F.transform(F.array(parts), lambda p: F.array_join(F.transform(stay, lambda i: F.get(p, i)), "\n")), F.lit(0))
     count = F.when(text.isNull(), 0).otherwise(F.size(parts)).cast("long")
     out = joined.withColumns({"__lines": count, "__dropped": F.coalesce(F.size("__drop"), F.lit(0)).cast("long")})
     return out.withColumn(text_col, F.when(F.col("__drop").isNull(), text).otherwise(kept)).drop("__p1", "__p2", "__drop")
