@@ -26,7 +26,7 @@ from pyspark.sql import types as T
 CLOSING_ID = 1
 LONGEST = 2048
 #: Entries that a worker's memory of encoded words and chunks may hold before it starts anew.
-KNOWN_WORDS = 900_000
+KNOWN_WORDS = 600_000
 
 
 #: The vocabulary's own word rule, for texts of Latin letters (below U+0250) without the digits and signs of UNUSUAL.
