@@ -66,10 +66,12 @@ def targets(sizes: DataFrame, rule: Mixture = Mixture()) -> DataFrame:
     return out.withColumn("rest", rest).withColumn("draws", F.col("rounds") * F.col("n_blocks") + F.col("rest"))
 
 
-def place(docs: DataFrame, rule: Mixture = Mixture(), id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", *keep: str) -> tuple[DataFrame, DataFrame]:
-    """Documents with size and start, their place in the order of their source's words; and the sources with targets."""
+def place(docs: DataFrame, rule: Mixture = Mixture(), id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", *keep: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Documents with size and start, their place in the order of their source's words; the sources with targets; and the
+    documents by row, with the columns to keep. Texts take no part in the ordering."""
     key = F.md5(F.coalesce(F.col(id_col).cast("string"), F.lit("")).cast("binary"))
-    sized = settle(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size"), key.alias("key"), *[F.col(k) for k in keep], F.monotonically_increasing_id().alias("row")))
+    by_row = settle(docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).cast("string").alias("source"), word_count(F.col(text_col)).alias("size"), key.alias("key"), *[F.col(k) for k in keep], F.monotonically_increasing_id().alias("row")))
+    sized = by_row.select("doc_id", "source", "size", "key", "row")
     n = sized.count()
     buckets = max(16, -(-n // rule.rows_per_bucket))
     # Buckets are ranges of the order, so the sums of whole buckets and of the rows in one add up to places in it.
@@ -83,7 +85,7 @@ def place(docs: DataFrame, rule: Mixture = Mixture(), id_col: str = "doc_id", te
     inside = Window.partitionBy("source", "bucket").orderBy("key", F.col("doc_id").asc_nulls_first(), "size", "row").rowsBetween(Window.unboundedPreceding, -1)
     local = sized.withColumn("inside", F.coalesce(F.sum("size").over(inside), F.lit(0))).withColumnRenamed("source", "s").withColumnRenamed("bucket", "b")
     placed = local.join(bases, F.col("s").eqNullSafe(F.col("source")) & (F.col("b") == F.col("bucket"))).withColumn("start", F.col("base") + F.col("inside"))
-    return placed.select("doc_id", "source", "size", "row", "start", "source_size", "target", *keep), sources
+    return placed.select("doc_id", "source", "size", "row", "start", "source_size", "target"), sources, by_row
 
 
 def draw(sources: DataFrame, rule: Mixture = Mixture()) -> DataFrame:
@@ -110,7 +112,7 @@ def blocks(placed: DataFrame, rule: Mixture = Mixture()) -> DataFrame:
 
 def mix(docs: DataFrame, rule: Mixture = Mixture(), **columns: str) -> DataFrame:
     """doc_id, source, size, source_size, target and taken, the words of the document in the mixture, repeats counted."""
-    placed, sources = place(docs, rule, **columns)
+    placed, sources, _ = place(docs, rule, **columns)
     times = draw(sources, rule).groupBy("source", "block").agg(F.count(F.lit(1)).alias("times"))
     cut = blocks(placed, rule).withColumnsRenamed({"source": "s", "block": "b"})
     # Its rows are made from a small table, which the planner would take for their number: no broadcast.
@@ -126,16 +128,17 @@ def mixture(docs: DataFrame, rule: Mixture = Mixture(), id_col: str = "doc_id",
     Documents without a drawn word don't appear."""
     others = [c for c in docs.columns if c not in (id_col, source_col)]
     held = {c: f"__{i}" for i, c in enumerate(others)}
-    placed, sources = place(docs.withColumnsRenamed(held), rule, id_col, held[text_col], source_col, *held.values())
+    placed, sources, by_row = place(docs.withColumnsRenamed(held), rule, id_col, held[text_col], source_col, *held.values())
     times = draw(sources, rule).groupBy("source", "block").agg(F.count(F.lit(1)).cast("int").alias("times"))
     cut = blocks(placed.select("row", "source", "size", "start"), rule).where("words > 0").withColumnsRenamed({"source": "s", "block": "b"})
     drawn = cut.join(times.hint("merge"), F.col("s").eqNullSafe(F.col("source")) & (F.col("b") == F.col("block"))).groupBy("row").agg(F.sort_array(F.collect_list(F.struct(F.col("from_word").cast("int").alias("at"), F.col("words").cast("int").alias("n"), "times"))).alias("drawn"))
-    rows = placed.join(drawn, "row").withColumn("pass", F.explode(F.sequence(F.lit(1), F.array_max(F.col("drawn.times")))))
+    rows = by_row.drop("key").join(drawn, "row").withColumn("pass", F.explode(F.sequence(F.lit(1), F.array_max(F.col("drawn.times")))))
     text = F.col(held[text_col])
     parts = F.filter("drawn", lambda d: d["times"] >= F.col("pass"))
     taken = F.aggregate(parts, F.lit(0), lambda a, d: a + d["n"])
     words = F.regexp_extract_all(text, F.lit(r"[\x20\x09-\x0D]*" + WORD_PATTERN), F.lit(0))
-    some = F.array_join(F.transform(parts, lambda d: F.array_join(F.slice(words, d["at"] + 1, d["n"]), "")), "")
+    # The words are bound to a name once; written out inside, they would be found again for each part.
+    some = F.get(F.transform(F.array(words), lambda w: F.array_join(F.transform(parts, lambda d: F.array_join(F.slice(w, d["at"] + 1, d["n"]), "")), "")), F.lit(0))
     rows = rows.withColumn(held[text_col], F.when(taken == F.col("size"), text).otherwise(some))
     names = {v: k for k, v in held.items()}
     out = rows.select(F.col("doc_id").alias(id_col), F.col("source").alias(source_col), *[F.col(c).alias(names[c]) for c in held.values()])
