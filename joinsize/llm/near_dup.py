@@ -32,7 +32,7 @@ from .components import components
 
 U = np.uint64
 #: Entries of a worker's memory of word hashes, after which it starts anew.
-KNOWN_WORDS = 300_000
+KNOWN_WORDS = 150_000
 
 
 @dataclass(frozen=True)
@@ -221,16 +221,21 @@ def clustered(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id"
     fitting = lambda df: df.join(n_of.withColumnsRenamed({"class": "a", "n": "na"}), "a").join(n_of.withColumnsRenamed({"class": "b", "n": "nb"}), "b").where(fits("na", "nb", rule)).select("a", "b")
     keyed = shared.groupBy("class").agg(F.sum("size").alias("common"))
     sets = settle(full_sets(classes.join(keyed, "class", "left_semi"), docs, rule))
-    links = settle(confirmed(fitting(pairs), sets, rule))
-    labels = components(links)
 
-    # Classes that keys connect are a family. Where it has more than one component, all are held against its center,
-    # the class whose keys are the commonest: the text that the others are copies of, if there is one.
-    members = settle(in_open_families(labelled(labelled(keyed, components(pairs), "family"), labels)))
+    # Classes that keys connect are a family, and its center the class whose keys are the commonest: the text that the
+    # others are copies of, if there is one. All are held against the center first, which links most of those that link.
+    members = settle(labelled(keyed, components(pairs), "family"))
     centers = members.groupBy("family").agg(F.max_by("class", F.struct("common", "class")).alias("a"))
     held = settle(members.join(centers, "family").where("class <> a").select("family", "a", F.col("class").alias("b")))
-    links = settle(links.unionByName(confirmed(fitting(held.select("a", "b")), sets, rule)).distinct())
+    links = settle(confirmed(fitting(held.select("a", "b")), sets, rule))
+    labels = components(links)
+    # Then against the least class of each key, unless a path of links is there already.
+    ends = [labelled(n_of.select("class"), labels).withColumnsRenamed({"class": x, "label": f"{x}_label"}) for x in ("a", "b")]
+    apart = pairs.join(ends[0], "a").join(ends[1], "b").where("a_label <> b_label").select("a", "b")
+    links = settle(links.unionByName(confirmed(fitting(apart), sets, rule)).distinct())
     labels = components(links)
+
+    # Where a family has more than one component still, the pairs across them are looked for.
     still = in_open_families(labelled(members.select("class", "family"), labels)).select(F.col("class").alias("b"), "label")
     linked_to = links.select("a", "b").unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).withColumn("linked", F.lit(True))
     rest = held.select("a", "b").join(still, "b").join(linked_to, ["a", "b"], "left").fillna(False, ["linked"])
@@ -249,10 +254,14 @@ def clustered(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id"
 
 def keep_one(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs without the members of a component but the one with the smallest id; repeated rows become one."""
-    gone = clustered(docs, rule, id_col, text_col).where("not kept").select(F.col("doc_id").alias("__gone")).distinct()
-    left = docs.join(gone, F.col(id_col) == F.col("__gone"), "left_anti")
-    known = left.withColumn("__text", F.xxhash64(text_col))
-    return known.where(F.col(id_col).isNotNull()).dropDuplicates([id_col, "__text"]).unionByName(known.where(F.col(id_col).isNull())).drop("__text")
+    gone = clustered(docs, rule, id_col, text_col).where("not kept").select(F.col("doc_id").alias("__id"), F.lit(True).alias("__gone"))
+    again = docs.groupBy(F.col(id_col).cast("long").alias("__id")).count().where("count > 1 and __id is not null").select("__id", F.lit(False).alias("__gone"))
+    marks = gone.unionByName(again).groupBy("__id").agg(F.max("__gone").alias("__gone"))
+    marked = docs.join(marks, F.col(id_col) == F.col("__id"), "left")
+    # Only ids that occur again, which are few, have rows to compare.
+    once = marked.where("__gone is null")
+    repeated = marked.where("not __gone").withColumn("__text", F.xxhash64(text_col)).dropDuplicates([id_col, "__text"])
+    return once.select(*docs.columns).unionByName(repeated.select(*docs.columns))
 
 
 def sql(words: int = 3, percent: int = 85) -> str:
