@@ -19,7 +19,9 @@ from pyspark.sql import functions as F
 from .common import settle
 
 # The kinds in the order of reports. Each has a pattern, the group that holds the secret (0: all of the
-# match) and the fewest characters of that group.
+# match) and the fewest characters of that group. Runs of access and hex are matched from their start, so a least number of
+# repeats finds the same spans as dropping short runs; assignments are matched first and dropped then, as a short value may
+# hold a keyword of its own.
 KINDS = (
     ("assign", r"""(?:[Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 1, 6),
     ("access", r"AKIA[A-Z0-9]{16,}", 0, 20),
