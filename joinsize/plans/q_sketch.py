@@ -202,9 +202,9 @@ _printed = f"with {_x}, {_f} select (select cast(sum(f * f) as double) from f) s
 
 
 @twin(f"select round(2 * s1 * s2 / {K}, 3) bound from ({_printed})")
-def bound_eq5_printed(spark, d):
+def bound_filtered_printed(spark, d):
     fact, dim, late = sides(spark, d)
-    return var.bound_eq5_printed((fact, None), (dim, late), K).select(F.round("bound", 3).alias("bound"))
+    return var.bound_filtered_printed((fact, None), (dim, late), K).select(F.round("bound", 3).alias("bound"))
 
 
 @twin(f"select round(s2 / (select cast(sum(n * n) as double) from (select count(*) n from customer group by c_custkey)), 6) factor from ({_printed})")

@@ -152,6 +152,6 @@ def printed_side(joint: DataFrame, admissible: DataFrame | None, name: str) -> D
     return own.crossJoin(F.broadcast(size)).crossJoin(F.broadcast(passed)).select((F.col("r") * F.col("s") + F.col("q")).alias(name))
 
 
-def bound_eq5_printed(side1: tuple[DataFrame, DataFrame | None], side2: tuple[DataFrame, DataFrame | None], k: int = 1) -> DataFrame:
+def bound_filtered_printed(side1: tuple[DataFrame, DataFrame | None], side2: tuple[DataFrame, DataFrame | None], k: int = 1) -> DataFrame:
     """The printed bound of the filtered variance. It is not one where the join key has several values."""
     return printed_side(*side1, "s1").crossJoin(F.broadcast(printed_side(*side2, "s2"))).select((2 * F.col("s1") * F.col("s2") / k).alias("bound"))

@@ -98,7 +98,7 @@ def test_filtered_sketch_stress_case(spark):
     side = var.sketch_parts(joint, late)
     got = var.var_sketch_filtered(side, side, spark.createDataFrame([(108,)], "n long")).collect()[0]
     assert got["variance"] == 181872 and got["safe_bound"] == 237168
-    assert one(var.bound_eq5_printed((joint, late), (joint, late))) == 93312
+    assert one(var.bound_filtered_printed((joint, late), (joint, late))) == 93312
 
 
 def test_single_class_reduces_to_two_tables(toy, spark):
