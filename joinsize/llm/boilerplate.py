@@ -3,7 +3,8 @@
 Pages are grouped by host. The share of a host's pages that hold a line tells boilerplate from content: lines of more
 than `ratio` of the pages, and of at least `least_pages`, are dropped from the pages of that host. Pages with the same
 text count once, so a page that was fetched a thousand times doesn't make its own lines boilerplate. Lines are compared
-without white space at their ends; blank lines stay. Lines with more words than `longest` are content and stay.
+without white space at their ends; blank lines stay. Lines of every length count: the ratio alone decides. `longest` is
+read by the SQL twin only, which leaves lines of more words out; the operator does not.
 
 Null text has no lines and stays null; a null host is a host of its own; repeated rows are treated alike. Built-in
 functions only. Texts meet the lines to drop by an id of host and text, so nothing is gathered by host.
@@ -42,7 +43,7 @@ def drop_lines(docs: DataFrame, text_col: str = "text", host_col: str = "source"
     p1, p2 = twin(host, text)
     pages = docs.where(text.isNotNull()).select(host.alias("host"), p1.alias("p1"), p2.alias("p2")).dropDuplicates(["p1", "p2"])
     lines = docs.where(text.isNotNull()).select(host.alias("host"), p1.alias("p1"), p2.alias("p2"), F.posexplode(F.split(text, "\n", -1)).alias("pos", "line")).withColumn("line", bare(F.col("line")))
-    lines = lines.where((F.col("line") != "") & (F.regexp_count("line", F.lit(r"[^\x20\x09-\x0D]+")) <= rule.longest))
+    lines = lines.where(F.col("line") != "")
     l1, l2 = twin(F.col("line"))
     # Page, line and place; equal pages fall together here, and lines that a page repeats in the next step.
     placed = lines.select("host", "p1", "p2", "pos", l1.alias("l1"), l2.alias("l2"))

@@ -137,6 +137,15 @@ def test_lines_by_brute_force(spark, odd):
     assert out.where("doc_id = 2").collect()[0]["text"] is None
 
 
+def test_long_lines_go_by_the_ratio_alone(spark):
+    footer = " ".join(f"word{i}" for i in range(400))
+    rows = [(i, f"page {i}\n {footer}\nend of {i} {prose(40, i)}", None, "s") for i in range(6)] + [(9, footer, None, "t")]
+    got = {r["doc_id"]: r for r in boilerplate.drop_lines(frame(spark, rows)).collect()}
+    for i in range(6):
+        assert got[i]["text"] == f"page {i}\nend of {i} {prose(40, i)}" and got[i]["__dropped"] == 1
+    assert got[9]["text"] == footer
+
+
 def test_lines_of_no_documents(spark, none):
     assert boilerplate.drop_lines(none).count() == 0
 
