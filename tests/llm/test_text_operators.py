@@ -3,6 +3,7 @@
 import hashlib
 import re
 import zlib
+from collections import Counter
 
 import pytest
 from llm_frames import frame, none, odd, prose  # noqa: F401
@@ -38,6 +39,14 @@ def test_noisy_or_by_hand_and_location():
     assert m.score(None) == (0.0, 0) and m.score("") == (0.0, 0) and m.locate("") == []
 
 
+def test_toxicity_fits_on_all_that_the_bounds_allow(spark, monkeypatch):
+    seen = {}
+    monkeypatch.setattr(toxicity, "fit", lambda texts, labels, weights, bounds: seen.update(Counter(labels)))
+    ids = spark.range(9_000).withColumnRenamed("id", "doc_id")
+    toxicity.train(ids.withColumn("text", F.lit("some text")), ids.withColumn("toxic", (F.col("doc_id") % 3 == 0).cast("int")))
+    assert seen == {0: 4000, 1: 2000}
+
+
 def test_toxicity_odd_rows(spark, odd, none):
     labels = spark.createDataFrame([(i, None, i % 2) for i in range(1, 10)] + [(None, 1, 1), (3, 1, None)], "doc_id long, quality int, toxic int")
     for docs in (odd, none):
