@@ -209,6 +209,11 @@ def in_open_families(members: DataFrame) -> DataFrame:
 
 def clustered(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles, component_id and kept of each document."""
+    return classified(docs, rule, id_col, text_col).drop("class")
+
+
+def classified(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The columns of `clustered`, and class."""
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     found = settle(signed(docs, rule))
     linked = found.where("n_shingles > 0 and doc_id is not null")
@@ -248,19 +253,25 @@ def clustered(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id"
     named = of_class.join(least, "label").select("class", "component_id")
     out = found.select("doc_id", "n_shingles", "class").join(named, "class", "left")
     component = F.when(F.col("doc_id").isNull(), None).when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.col("component_id"))
-    out = out.select("doc_id", "n_shingles", component.alias("component_id"))
+    out = out.select("doc_id", "n_shingles", "class", component.alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def keep_one(docs: DataFrame, rule: NearDup = NearDup(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """docs without the members of a component but the one with the smallest id; repeated rows become one."""
-    gone = clustered(docs, rule, id_col, text_col).where("not kept").select(F.col("doc_id").alias("__id"), F.lit(True).alias("__gone"))
-    again = docs.groupBy(F.col(id_col).cast("long").alias("__id")).count().where("count > 1 and __id is not null").select("__id", F.lit(False).alias("__gone"))
-    marks = gone.unionByName(again).groupBy("__id").agg(F.max("__gone").alias("__gone"))
+    gone = settle(classified(docs, rule, id_col, text_col).where("not kept").select(F.col("doc_id").alias("__id"), F.col("class").alias("__class")).distinct())
+    again = docs.groupBy(F.col(id_col).cast("long").alias("__id")).count().where("count > 1 and __id is not null").select("__id", F.lit(True).alias("__again"))
+    marks = gone.select("__id", F.lit(False).alias("__again")).unionByName(again).groupBy("__id").agg(F.max("__again").alias("__again"))
     marked = docs.join(marks, F.col(id_col) == F.col("__id"), "left")
-    # Only ids that occur again, which are few, have rows to compare.
-    once = marked.where("__gone is null")
-    repeated = marked.where("not __gone").withColumn("__text", F.xxhash64(text_col)).dropDuplicates([id_col, "__text"])
+    # Only ids that occur again, which are few, have rows to compare and to tell apart by class.
+    once = marked.where("__again is null")
+    shingler = Shingler(rule)
+
+    def classes_of(texts: pd.Series) -> pd.Series:
+        return pd.Series([class_of(shingler.shingles(t)) for t in texts], dtype="int64")
+
+    repeated = marked.where("__again").withColumn("__class", F.pandas_udf(classes_of, "long")(F.col(text_col).cast("string")))
+    repeated = repeated.join(gone, ["__id", "__class"], "left_anti").withColumn("__text", F.xxhash64(text_col)).dropDuplicates([id_col, "__text"])
     return once.select(*docs.columns).unionByName(repeated.select(*docs.columns))
 
 

@@ -66,6 +66,12 @@ def test_odd_rows(spark, odd, none):
     assert near_dup.clustered(none).count() == 0 and near_dup.keep_one(none).count() == 0
 
 
+def test_rows_of_one_id_go_by_their_own_text(spark):
+    a, b, c = (prose(60, i) for i in (11, 12, 13))
+    kept = near_dup.keep_one(frame(spark, [(1, a, None, "s"), (2, a, None, "s"), (2, b, None, "s"), (3, a, None, "s"), (3, c, None, "s"), (4, c, None, "s")], clash=True))
+    assert sorted((r["doc_id"], r["text"]) for r in kept.collect()) == sorted([(1, a), (2, b), (3, c)])
+
+
 def test_keys_meet_within_the_guaranteed_distance():
     import random
 
