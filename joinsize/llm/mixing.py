@@ -96,10 +96,11 @@ def draw(sources: DataFrame, rule: Mixture = Mixture()) -> DataFrame:
     parts = parts.repartition("source", "part")
     each = parts.withColumn("draw", F.explode(F.sequence(F.col("part") * chunk, F.least((F.col("part") + 1) * chunk, F.col("draws")) - 1)))
     round_, slot = F.floor(F.col("draw") / F.col("n_blocks")).cast("long"), F.col("draw") % F.col("n_blocks")
-    # n_blocks is below 2 ** 31: raise block_words for larger sources.
-    block = (slot * (F.lit(PRIME) % F.col("n_blocks")) + F.lit(SHIFT)) % F.col("n_blocks")
+    # The check is part of the block, which every use of the draws reads.
+    n_blocks = F.when(F.col("n_blocks") < PRIME, F.col("n_blocks")).otherwise(F.raise_error(F.lit("raise block_words")).cast("long"))
+    block = (slot * (F.lit(PRIME) % n_blocks) + F.lit(SHIFT)) % n_blocks
     shard = F.pmod(F.xxhash64(F.coalesce("source", F.lit("\x00")), "draw"), F.col("shards"))
-    return each.select("source", "draw", shard.alias("shard"), round_.alias("round"), F.assert_true(F.col("n_blocks") < PRIME, "raise block_words").alias("checked"), block.alias("block")).drop("checked")
+    return each.select("source", "draw", shard.alias("shard"), round_.alias("round"), block.alias("block"))
 
 
 def blocks(placed: DataFrame, rule: Mixture = Mixture()) -> DataFrame:

@@ -69,6 +69,12 @@ def test_draws(spark):
     assert max(shards.values()) < 1.3 * min(shards.values())
 
 
+def test_too_many_blocks_raise_an_error(spark):
+    sources = spark.createDataFrame([("a", mixing.PRIME, 1)], "source string, n_blocks long, draws long")
+    with pytest.raises(Exception, match="raise block_words"):
+        mixing.draw(sources).groupBy("source", "block").count().collect()
+
+
 def test_mixture_odd_rows(spark, odd, none):
     assert mixing.mix(odd).count() == odd.count() and mixing.mix(none).count() == 0
     assert mixing.mixture(odd).columns == odd.columns and mixing.mixture(none).count() == 0
