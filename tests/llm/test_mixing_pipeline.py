@@ -58,21 +58,86 @@ def test_water_filling(spark):
 
 
 def test_draws(spark):
-    sources = mixing.targets(spark.createDataFrame([("a", 100_000), ("b", 400_000)], "source string, source_size long"))
-    rows = mixing.draw(sources).collect()
-    by = Counter((r["source"], r["block"]) for r in rows)
+    rule = mixing.Mixture(shard_blocks=64)
+    sources = mixing.targets(spark.createDataFrame([("a", 100_000), ("b", 400_000), (None, 9000)], "source string, source_size long"), rule)
+    rows = mixing.draw(sources, rule).collect()
+    by, numbers = Counter((r["source"], r["block"]) for r in rows), Counter((r["source"], r["draw"]) for r in rows)
     n = {r["source"]: r for r in sources.collect()}
     for s, x in n.items():
         counts = [by[s, b] for b in range(x["n_blocks"])]
         assert sum(counts) == x["draws"] and set(counts) <= {x["rounds"], x["rounds"] + 1}
-    shards = Counter(r["shard"] for r in rows)
-    assert max(shards.values()) < 1.3 * min(shards.values())
+        assert all(numbers[s, i] == 1 for i in range(x["draws"]))
+    # Shards are full but for the last one, and their counts by source are those of the shard table.
+    shards, total = Counter(r["shard"] for r in rows), len(rows)
+    assert [shards[i] for i in range(total // 64)] == [64] * (total // 64) and sum(shards.values()) == total
+    table = {(r["source"], r["shard"]): r["n"] for r in mixing.shard_table(sources, rule).collect()}
+    assert table == Counter((r["source"], r["shard"]) for r in rows)
+    # They vary as a multinomial draw given the totals does: chi-square of one source's counts within six deviations.
+    share, full = n["a"]["draws"] / total, total // 64
+    chi = sum((table.get(("a", i), 0) - 64 * share) ** 2 for i in range(full)) / (64 * share * (1 - share) * (1 - 64 / total))
+    assert abs(chi - full) < 6 * (2 * full) ** 0.5
+
+
+def orders(spark, sizes, seeds):
+    rows = spark.createDataFrame([(n, s, i) for n in sizes for s in seeds for i in range(n)], "n long, seed long, i long")
+    out = {}
+    for r in mixing.permuted(rows, "i", "n", "seed", "to").collect():
+        out.setdefault((r["n"], r["seed"]), {})[r["i"]] = r["to"]
+    return {k: [v[i] for i in range(len(v))] for k, v in out.items()}
+
+
+def test_permutations(spark):
+    """Any number of blocks, powers of two and divisors of the prime less one among them."""
+    sizes = [1, 2, 3, 7, 11, 14, 16, 18, 31, 64, 151, 256, 331, 1000, 1024, 4096]
+    found = orders(spark, sizes, [1, 77, 123_456_789])
+    for (n, _), to in found.items():
+        assert sorted(to) == list(range(n))
+        if n >= 151:
+            # Neither neighbours nor order stay: few steps are alike, and about half of all pairs of neighbours rise.
+            steps = Counter((b - a) % n for a, b in zip(to, to[1:]))
+            assert max(steps.values()) < 0.15 * n and 0.35 * n < sum(a < b for a, b in zip(to, to[1:])) < 0.65 * n
+    for n in sizes[-6:]:
+        assert len({tuple(found[n, s]) for s in (1, 77, 123_456_789)}) == 3
+        assert sum(a == b for a, b in zip(found[n, 1], found[n, 77])) < 12
+
+
+def test_sources_have_orders_of_their_own(spark):
+    rule = mixing.Mixture()
+    sources = spark.createDataFrame([(s, 512, 512) for s in ("a", "b", None)], "source string, n_blocks long, draws long")
+    to = {}
+    for r in mixing.draw(sources, rule).collect():
+        to.setdefault(r["source"], {})[r["draw"]] = r["block"]
+    assert len({tuple(v[i] for i in range(512)) for v in to.values()}) == 3
+    again = mixing.draw(sources, mixing.Mixture(seed=2)).where("source = 'a'").collect()
+    assert {r["draw"]: r["block"] for r in again} != to["a"]
 
 
 def test_too_many_blocks_raise_an_error(spark):
-    sources = spark.createDataFrame([("a", mixing.PRIME, 1)], "source string, n_blocks long, draws long")
+    sources = spark.createDataFrame([("a", mixing.MOST_BLOCKS, 1)], "source string, n_blocks long, draws long")
     with pytest.raises(Exception, match="raise block_words"):
         mixing.draw(sources).groupBy("source", "block").count().collect()
+    assert mixing.draw(sources.withColumn("n_blocks", F.lit(mixing.MOST_BLOCKS - 1).cast("long"))).where("block >= 0").count() == 1
+
+
+def test_many_sources(spark):
+    """Running sums over ranges of sources."""
+    sizes = {f"host{i:04d}": (i * 7919) % 1000 for i in range(1500)} | {None: 40}
+    df = spark.createDataFrame(list(sizes.items()), "source string, source_size long")
+    got = {r["source"]: r["target"] for r in mixing.targets(df).collect()}
+    assert got == {s: pytest.approx(t) for s, t in targets(sizes).items()}
+
+
+def test_shards_hold_the_words(spark):
+    rule = mixing.Mixture(block_words=16, shard_blocks=8)
+    rows = [(i, prose(30 + i % 50, i), "en", ["a", "b", "c", None][min(3, i % 11)]) for i in range(60)]
+    docs = frame(spark, rows, clash=True)
+    taken = {r["doc_id"]: (r["taken"], r["n_shards"]) for r in mixing.mix(docs, rule).collect()}
+    text, got, seen = {r[0]: r[1].split() for r in rows}, Counter(), {}
+    for r in mixing.shards(docs, rule).collect():
+        assert r["text"].split() == text[r["doc_id"]][r["from_word"] : r["from_word"] + r["words"]]
+        got[r["doc_id"]] += r["words"]
+        seen.setdefault(r["doc_id"], set()).add(r["shard"])
+    assert {i: (got[i], len(seen.get(i, ()))) for i in taken} == taken
 
 
 def test_mixture_odd_rows(spark, odd, none):
