@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
+import atexit
+import re
+import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: White space of the word rule: space and the control characters 9 to 13.
 WORD_PATTERN = r"[^\x20\x09-\x0D]+"
+#: Parts that the rows of a common value are dealt into.
+SALTS = 32
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -21,9 +26,19 @@ _OWN: dict[str, str] = {}
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset.
+
+    A folder of our own is on this machine alone, so it will do for a local master only, and goes when Python ends."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
-    return folder or _OWN.setdefault(spark.sparkContext.applicationId, tempfile.mkdtemp(prefix="joinsize-"))
+    if folder:
+        return folder
+    if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    app = spark.sparkContext.applicationId
+    if app not in _OWN:
+        _OWN[app] = tempfile.mkdtemp(prefix="joinsize-")
+        atexit.register(shutil.rmtree, _OWN[app], ignore_errors=True)
+    return _OWN[app]
 
 
 def settle(df: DataFrame) -> DataFrame:
@@ -40,12 +55,25 @@ def held_out(doc_id: Column) -> Column:
 
 
 def bounded_ids(df: DataFrame, id_col: str, most: int, *by: str) -> DataFrame:
-    """At most `most` ids for each value of `by`, the same ones on every run: those of smallest hash."""
-    from pyspark.sql import Window
-
-    spread = F.xxhash64(F.col(id_col))
-    order = Window.partitionBy(*by).orderBy(spread, F.col(id_col))
-    return df.select(id_col, *by).withColumn("__rank", F.row_number().over(order)).where(F.col("__rank") <= most).drop("__rank")
+    """At most `most` ids for each value of `by`, the same ones on every run: those of smallest hash.
+
+    They are found in SALTS parts of each value first, so that no task gets all rows of a common one."""
+    spread, order = F.xxhash64(F.col(id_col)), [F.xxhash64(F.col(id_col)), F.col(id_col)]
+    out = df.select(id_col, *by).withColumn("__salt", F.pmod(spread, F.lit(SALTS)))
+    for keys in ((*by, "__salt"), by):
+        out = out.withColumn("__rank", F.row_number().over(Window.partitionBy(*keys).orderBy(*order))).where(F.col("__rank") <= most).drop("__rank")
+    return out.drop("__salt")
+
+
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """The names, with underscores after those that df has already."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
 
 
 def clear(spark: SparkSession) -> None:

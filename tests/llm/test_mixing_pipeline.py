@@ -183,7 +183,7 @@ def test_lines_go(stages):
     def gone(source, line):
         b = line.strip(boilerplate.BLANKS)
         n = len(holding[source, b])
-        return b != "" and len(b.split()) <= rule.longest and n >= rule.least_pages and n > rule.ratio * len(pages[source])
+        return b != "" and n >= rule.least_pages and n > rule.ratio * len(pages[source])
 
     want = {r["doc_id"]: "\n".join(x for x in r["text"].split("\n") if not gone(r["source"], x)) for r in rows}
     assert {r["doc_id"]: r["text"] for r in after.collect()} == want
