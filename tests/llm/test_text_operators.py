@@ -5,6 +5,7 @@ import re
 import zlib
 from collections import Counter
 
+import numpy as np
 import pytest
 from llm_frames import frame, none, odd, prose  # noqa: F401
 from pyspark.sql import functions as F
@@ -135,7 +136,7 @@ def test_buckets_on_disk(spark, tmp_path):
 
 
 def test_lines_by_brute_force(spark, odd):
-    rule = boilerplate.Boilerplate(ratio=0.3, least_pages=2, longest=6)
+    rule = boilerplate.Boilerplate(ratio=0.3, least_pages=2)
     rows = [(i, f"menu home\nbody of page {i}\n\n  menu home \nlast {i % 2}", None, "s" if i < 6 else None) for i in range(9)] + [(20, "menu home\nbody of page 0\n\n  menu home \nlast 0", None, "s")]
     got = {r["doc_id"]: r for r in boilerplate.drop_lines(frame(spark, rows, clash=True), rule=rule).collect()}
     # "last 0" and "last 1" are on 3 of 6 pages of s; the repeated page 20 is page 0 again.
@@ -180,28 +181,54 @@ def test_languages_of_held_out_documents(spark):
     assert sum(r["lang"] == r["lang_pred"] for r in rows) / len(rows) > 0.97
 
 
+def phrases_by_search(symbols, body):
+    """Longest matches one after another, found by searching the labelled text."""
+    at, n, body = 0, 0, "".join(map(chr, body))
+    s = "".join(map(chr, symbols))
+    while at < len(s):
+        length = 1
+        while at + length < len(s) and s[at : at + length + 1] in body:
+            length += 1
+        at, n = at + length, n + 1
+    return n
+
+
 def test_phrases_by_brute_force():
-    learnt = {"aa": prose(300, 5), "bb": prose(300, 6)[::-1]}
+    """Texts of many segments, with letters that no language has and letters that only one has."""
+    learnt = {"aa": prose(300, 5), "bb": prose(300, 6)[::-1] + " çà"}
+    learnt["cc"] = learnt["aa"] * 3
     p = language.CrossParser(learnt)
-    text = prose(400, 7) + " ñandú xyz"
-    s = p.symbols(text).tolist()
-    counted = []
-    for name in p.names:
-        body = bytes(p.symbols(learnt[name]).tolist())
-        n = 0
-        for lo in range(0, len(s), language.SEGMENT):
-            part, at = bytes(s[lo : lo + language.SEGMENT]), 0
-            while at < len(part):
-                length = 1
-                while at + length <= len(part) and part[at : at + length] in body:
-                    length += 1
-                at += max(1, length - 1)
-                n += 1
-                if length > 1 and at < len(part) and part[at : at + 1] not in body:
-                    at += 1
-        counted.append(n)
-    # The end of a segment ends a phrase, even one without a symbol.
-    assert all(abs(a - b) <= 2 for a, b in zip(p.phrases([p.symbols(text)])[0].tolist(), counted))
+    texts = [prose(400, 7) + " ñandú xyz ççç", "ññ", "a", learnt["aa"], prose(900, 8).replace("s", "ß"), (learnt["aa"] + " ") * 4]
+    parts = [p.symbols(t) for t in texts]
+    assert max(map(len, parts)) > 6 * language.SEGMENT
+    got = p.phrases(parts)
+    for i, x in enumerate(parts):
+        assert got[i].tolist() == [phrases_by_search(x.tolist(), p.symbols(learnt[n]).tolist()) for n in p.names]
+
+
+def test_languages_of_large_scripts(spark):
+    """Three languages of 1500 letters each, most of them shared; every letter learnt takes part."""
+    import random
+
+    rnd = random.Random(3)
+    letters = [chr(0x4E00 + i) for i in range(2500)]
+    words = {name: ["".join(rnd.choices(letters[lo : lo + 1500], k=2)) for _ in range(800)] for name, lo in (("ja", 0), ("ko", 500), ("zh", 1000))}
+    make = lambda name, n: "".join(rnd.choice(words[name]) for _ in range(n))
+    p = language.CrossParser({name: make(name, 4000) for name in words})
+    assert p.symbols.size < 512 and len(np.unique(p.symbols(make("ja", 4000) + make("zh", 4000)))) > 250
+    texts = [(name, make(name, 60)) for name in words for _ in range(20)]
+    assert [x for x, _ in p.predict([t for _, t in texts])] == [name for name, _ in texts]
+    parts = [p.symbols(t) for _, t in texts[:3]]
+    body = make("zh", 500)
+    q = language.CrossParser({"zh": body})
+    parts = [q.symbols(t) for _, t in texts[:3]]
+    assert q.phrases(parts)[:, 0].tolist() == [phrases_by_search(x.tolist(), q.symbols(body).tolist()) for x in parts]
+
+
+def test_many_languages_keep_the_bound():
+    bounds = language.LabelledBounds(table_bytes=2_000_000)
+    p = language.CrossParser({f"l{i:02d}": prose(400, i) for i in range(60)}, bounds)
+    assert sum(t.nbytes for t in p.tables) <= bounds.table_bytes and len(p.names) == 60
 
 
 def test_languages_odd_rows(spark, odd, none):
