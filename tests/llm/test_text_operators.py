@@ -83,6 +83,14 @@ def test_ownership_tells_examples_from_live(spark):
     assert got[0]["n_other"] == 0 and got[0]["spans"] == ""
     assert got[9]["n_other"] == 1 and got[9]["spans"].startswith("other:5:") and got[9]["n_assign"] == 1
     assert got[10]["n_assign"] == 1 and got[10]["n_live"] == 0 and got[10]["n_copied"] == 1
+    assert (got[10]["most_repositories"], got[10]["most_owners"], got[9]["most_owners"]) == (5, 5, 1)
+
+
+def test_an_example_of_one_owner_is_copied_in_many_repositories(spark):
+    token, live = "ghp_" + "aB3" * 12, "xoxb-" + "Zz9" * 12
+    rows = [(i, f"key {token} end", None, "s") for i in range(12)] + [(20 + i, f"key {live} end", None, "s") for i in range(3)] + [(20, f"key {live} end", None, "s")] * 9
+    got = {r["doc_id"]: r for r in secrets.report(*secrets.scan(frame(spark, rows))).collect()}
+    assert got[0]["n_other"] == 0 and got[20]["n_other"] == got[20]["n_live"] == 1 and got[20]["most_repositories"] == 3
 
 
 def test_secrets_odd_rows(spark, odd, none):
@@ -172,6 +180,45 @@ def test_licences(spark, odd, none):
     assert licenses.scan(odd).count() == odd.count() and licenses.scan(none).count() == 0
 
 
+def test_wrapped_licences(spark):
+    """Every known text at every width, its paragraphs wrapped anew, with or without a copyright line."""
+    import textwrap
+
+    def wrapped(text, width, hyphens):
+        return "\n\n".join(textwrap.fill(p, width, break_long_words=False, break_on_hyphens=hyphens) for p in text.split("\n\n"))
+
+    rows, want = [], {}
+    for n, (name, kind, text) in enumerate(licenses.KNOWN):
+        if kind == "text":
+            for width in range(40, 121):
+                i = n * 1000 + width
+                want[i] = name
+                rows.append((i, f"Copyright (c) 2019, 2020 Someone & Co. <a@b.org>\nAll rights reserved.\n\n{wrapped(text, width, width % 2 == 0)}\n", None, None))
+    got = {r["doc_id"]: r["license"] for r in licenses.scan(frame(spark, rows)).collect()}
+    assert got == want and len(set(want.values())) >= 8
+
+
+def test_whole_texts_of_long_licences(spark):
+    """Where the machine has the published texts."""
+    import os
+
+    files = {"Apache-2.0": "Apache-2.0", "CC0-1.0": "CC0-1.0", "GPL-2": "GPL-2.0", "GPL-3": "GPL-3.0", "LGPL-2.1": "LGPL-2.1", "LGPL-3": "LGPL-3.0", "MPL-2.0": "MPL-2.0"}
+    folder = "/usr/share/common-licenses"
+    there = {f: n for f, n in files.items() if os.path.exists(f"{folder}/{f}")}
+    rows = [(i, open(f"{folder}/{f}", encoding="utf-8").read().replace("\n", "\n  ").replace("license", "licence"), None, None) for i, f in enumerate(there)]
+    if rows:
+        got = {r["doc_id"]: r["license"] for r in licenses.scan(frame(spark, rows)).collect()}
+        assert [got[i] for i in range(len(rows))] == list(there.values())
+    assert len({n for n, _ in licenses.WHOLE_TEXTS} | {n for n, k, _ in licenses.KNOWN if k == "text"}) >= 20
+
+
+def test_a_table_of_licences_may_repeat_digests(spark):
+    digest = hashlib.sha256(b"some text").hexdigest()
+    table = spark.createDataFrame([("B", "text", digest), ("A", "text", digest), ("A", "text", digest)], "license string, kind string, digest string")
+    rows = licenses.scan(frame(spark, [(1, "Some, text!", None, None), (2, "other", None, None)]), licenses=table).collect()
+    assert sorted((r["doc_id"], r["license"]) for r in rows) == [(1, "A"), (2, None)]
+
+
 # Languages
 
 
