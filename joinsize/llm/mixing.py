@@ -32,7 +32,7 @@ PRIME = 2147483647
 MOST_BLOCKS = 1 << 38
 _rnd = random.Random(20240101)
 #: What a seed is multiplied by, and what is added, for the two numbers of each round.
-KEYS = [[(_rnd.randrange(1, PRIME), _rnd.randrange(PRIME)) for _ in range(2)] for _ in range(10)]
+KEYS = [[(_rnd.randrange(1, PRIME), _rnd.randrange(PRIME)) for _ in range(2)] for _ in range(12)]
 #: Draws to a row of their table before they are listed, and shards to a range of them.
 CHUNK = 1 << 14
 
@@ -57,19 +57,27 @@ def seed_of(rule: Mixture, source: Column) -> Column:
     return F.conv(F.substring(F.md5(name.cast("binary")), 1, 7), 16, 10).cast("long")
 
 
-def permuted(df: DataFrame, index: str, n: str, seed: str, out: str) -> DataFrame:
-    """df with `out`, where a permutation of 0 .. n - 1 that belongs to `seed` has the index.
+def keys_of(seed: Column) -> Column:
+    """Two numbers below 2 ** 30 for each round of a permutation."""
+    number = lambda key: (seed * key[0] + key[1]) % PRIME % (1 << 30)
+    return F.array(*[F.struct(number(one).alias("one"), number(two).alias("two")) for one, two in KEYS])
 
-    Each round scrambles the indices below the largest power of two in n among themselves and turns all of them round, so
-    that those left out are below it in the next; both are one-to-one."""
+
+def permuted(df: DataFrame, index: str, n: str, keys: str, out: str) -> DataFrame:
+    """df with `out`, where a permutation of 0 .. n - 1 that belongs to the keys has the index.
+
+    Each round is a Feistel step on the indices below the largest power of two in n, whose low bits choose what the high
+    bits are changed by before both change places; then the circle of n indices turns by about half, which brings in those
+    left out. Both are one-to-one."""
     # The check is part of the first index, which all else is made of.
     sure = F.when(F.col(n) < MOST_BLOCKS, F.col(index)).otherwise(F.raise_error(F.lit("raise block_words: 2 ** 38 blocks are too many")).cast("long"))
-    bits = F.length(F.bin(n))
-    df = df.withColumns({"__x": sure, "__power": F.expr(f"shiftleft(1L, length(bin({n})) - 1)"), "__half": F.greatest(F.lit(1), F.floor(bits / 2)).cast("int")})
-    keys = ", ".join(f"named_struct('a', {a}L, 'b', {b}L, 'c', {c}L, 'd', {e}L)" for (a, b), (c, e) in KEYS)
-    y = f"((x * (({seed} * k.a + k.b) % {PRIME}L % {1 << 24}L * 2L + 1L) + ({seed} * k.c + k.d) % {PRIME}L) & (__power - 1L))"
-    turned = F.expr(f"aggregate(array({keys}), __x, (x, k) -> {n} - 1L - if(x < __power, {y} ^ shiftright({y}, __half), x))")
-    return df.withColumn(out, turned).drop("__x", "__power", "__half")
+    bits = F.expr(f"length(bin({n})) - 1")
+    df = df.withColumns({"__x": sure, "__low": F.floor(bits / 2).cast("int"), "__high": (bits - F.floor(bits / 2)).cast("int"), "__third": F.expr(f"{n} div 3")})
+    df = df.withColumns({"__lows": F.expr("shiftleft(1L, __low) - 1L"), "__highs": F.expr("shiftleft(1L, __high) - 1L"), "__power": F.expr("shiftleft(1L, __low + __high)")})
+    low = "(x & __lows)"
+    step = f"shiftleft({low}, __high) | (shiftright(x, __low) ^ (({low} + k.one) * ({low} + k.two) % {PRIME}L & __highs))"
+    turned = F.expr(f"aggregate({keys}, __x, (x, k) -> (if(x < __power, {step}, x) + __third + k.one % (__third + 1L)) % {n})")
+    return df.withColumn(out, turned).drop("__x", "__low", "__high", "__third", "__lows", "__highs", "__power")
 
 
 def before(df: DataFrame, order: list[Column], **values: str) -> DataFrame:
@@ -129,9 +137,14 @@ def place(docs: DataFrame, rule: Mixture = Mixture(), id_col: str = "doc_id", te
     return placed.select("doc_id", "source", "size", "row", "start", "source_size", "target"), sources, by_row
 
 
+def tasks(df: DataFrame) -> int:
+    """A number of partitions to name: those without one are put together again where rows are few, but rows grow here."""
+    return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+
+
 def listed(df: DataFrame, n: str, out: str, *by: str) -> DataFrame:
     """A row for each of 0 .. n - 1 in place of each row, in chunks, so that no task lists all of a large one."""
-    parts = df.where(F.col(n) > 0).withColumn("__part", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col(n) - 1) / CHUNK)))).repartition(*by, "__part")
+    parts = df.where(F.col(n) > 0).withColumn("__part", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col(n) - 1) / CHUNK)))).repartition(tasks(df), *by, "__part")
     return parts.withColumn(out, F.explode(F.sequence(F.col("__part") * CHUNK, F.least((F.col("__part") + 1) * CHUNK, F.col(n)) - 1))).drop("__part")
 
 
@@ -140,8 +153,8 @@ def shard_table(sources: DataFrame, rule: Mixture = Mixture()) -> DataFrame:
     total = sources.agg(F.sum("draws")).first()[0] or 0
     numbered = before(sources.select("source", "draws"), [F.col("source").asc_nulls_last()], first="draws")
     each = listed(numbered, "draws", "draw", "source").select("source", (F.col("first") + F.col("draw")).alias("draw"))
-    each = each.withColumns({"total": F.lit(total).cast("long"), "seed": F.lit(rule.seed).cast("long")})
-    dealt = permuted(each, "draw", "total", "seed", "place").withColumn("shard", F.floor(F.col("place") / rule.shard_blocks).cast("long"))
+    each = each.withColumns({"total": F.lit(total).cast("long"), "keys": keys_of(F.lit(rule.seed).cast("long"))})
+    dealt = permuted(each, "draw", "total", "keys", "place").withColumn("shard", F.floor(F.col("place") / rule.shard_blocks).cast("long"))
     return dealt.groupBy("source", "shard").agg(F.count(F.lit(1)).alias("n"))
 
 
@@ -153,11 +166,11 @@ def draw(sources: DataFrame, rule: Mixture = Mixture()) -> DataFrame:
     inside = Window.partitionBy("source", "range").orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)
     local = shards.withColumn("inside", F.coalesce(F.sum("n").over(inside), F.lit(0)))
     numbered = local.join(bases, F.col("source").eqNullSafe(F.col("s")) & (F.col("range") == F.col("r")))
-    about = sources.select(F.col("source").alias("q"), "n_blocks", seed_of(rule, F.col("source")).alias("seed"))
+    about = sources.select(F.col("source").alias("q"), "n_blocks", keys_of(seed_of(rule, F.col("source"))).alias("keys"))
     numbered = numbered.join(about, F.col("source").eqNullSafe(F.col("q")))
     first = F.col("base") + F.col("inside")
-    each = numbered.select("source", "shard", "n_blocks", "seed", F.explode(F.sequence(first, first + F.col("n") - 1)).alias("draw")).withColumn("slot", F.col("draw") % F.col("n_blocks"))
-    return permuted(each, "slot", "n_blocks", "seed", "block").select("source", "shard", "draw", "block")
+    each = numbered.repartition(tasks(sources), "source", "shard").select("source", "shard", "n_blocks", "keys", F.explode(F.sequence(first, first + F.col("n") - 1)).alias("draw")).withColumn("slot", F.col("draw") % F.col("n_blocks"))
+    return permuted(each, "slot", "n_blocks", "keys", "block").select("source", "shard", "draw", "block")
 
 
 def blocks(placed: DataFrame, rule: Mixture = Mixture()) -> DataFrame:
@@ -224,11 +237,13 @@ def mixture(docs: DataFrame, rule: Mixture = Mixture(), id_col: str = "doc_id",
 
 def permuted_sql(relation: str, index: str, n: str, seed: str, out: str) -> str:
     """`permuted` in DuckDB's SQL: a relation with one more column."""
-    made = f"(select *, {index} x, cast(1 as bigint) << (length(bin({n})) - 1) pw, greatest(1, length(bin({n})) // 2) hf from {relation})"
-    for (a, b), (c, e) in KEYS:
-        scrambled = f"(select *, (x * (({seed} * {a} + {b}) % {PRIME} % {1 << 24} * 2 + 1) + ({seed} * {c} + {e}) % {PRIME}) & (pw - 1) y from {made})"
-        made = f"(select * exclude (y) replace ({n} - 1 - case when x < pw then xor(y, y >> hf) else x end as x) from {scrambled})"
-    return f"(select * exclude (x, pw, hf), x {out} from {made})"
+    k = f"(length(bin({n})) - 1)"
+    made = f"(select *, {index} x, cast(1 as bigint) << {k} pw, {k} // 2 lo, {k} - {k} // 2 hi from {relation})"
+    for one, two in ([f"(({seed} * {a} + {b}) % {PRIME} % {1 << 30})" for a, b in turn] for turn in KEYS):
+        low = "(x & ((cast(1 as bigint) << lo) - 1))"
+        step = f"(({low} << hi) | xor(x >> lo, (({low} + {one}) * ({low} + {two}) % {PRIME}) & ((cast(1 as bigint) << hi) - 1)))"
+        made = f"(select * replace ((case when x < pw then {step} else x end + {n} // 3 + {one} % ({n} // 3 + 1)) % {n} as x) from {made})"
+    return f"(select * exclude (x, pw, lo, hi), x {out} from {made})"
 
 
 def sql(rule: Mixture = Mixture()) -> str:

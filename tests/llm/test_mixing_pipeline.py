@@ -81,7 +81,7 @@ def test_draws(spark):
 def orders(spark, sizes, seeds):
     rows = spark.createDataFrame([(n, s, i) for n in sizes for s in seeds for i in range(n)], "n long, seed long, i long")
     out = {}
-    for r in mixing.permuted(rows, "i", "n", "seed", "to").collect():
+    for r in mixing.permuted(rows.withColumn("keys", mixing.keys_of(F.col("seed"))), "i", "n", "keys", "to").collect():
         out.setdefault((r["n"], r["seed"]), {})[r["i"]] = r["to"]
     return {k: [v[i] for i in range(len(v))] for k, v in out.items()}
 
