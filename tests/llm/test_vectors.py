@@ -29,10 +29,10 @@ def usable(v, zero):
     return v and all(x is not None and math.isfinite(x) for x in v) and (zero or any(v))
 
 
-def brute(rows, k, measure, zero):
+def brute(rows, k, measure, zero, every=50):
     best = {}
     for q, a in rows:
-        if q is None or q % 50 or not usable(a, zero):
+        if q is None or q % every or not usable(a, zero):
             continue
         for i, b in rows:
             if i is not None and i != q and usable(b, zero) and len(a) == len(b):
@@ -72,15 +72,54 @@ def test_block_join_is_exact(data):
 
 def test_voronoi_join_is_exact(data):
     rows = [(r["vec_id"], r["embedding"]) for r in data.collect()]
-    for cells in (voronoi.Cells(4, 50), voronoi.Cells(16, 10_000)):
+    for cells in (SMALL, voronoi.Cells()):
         assert found(voronoi.top(data.where("vec_id % 50 = 0"), data, cells=cells)) == brute(rows, 5, inner, True)
 
 
+SMALL = voronoi.Cells(least_pivots=4, most_pivots=64, sample=64, group_rows=2, query_rows=2, chunk_rows=50)
+
+
+def clustered(n, dim, centers, noise, seed=5):
+    import numpy as np
+
+    rnd = np.random.default_rng(seed)
+    at = rnd.normal(size=(centers, dim))
+    at /= np.linalg.norm(at, axis=1, keepdims=True)
+    return [(i, (at[rnd.integers(centers)] + noise * rnd.normal(size=dim)).tolist()) for i in range(n)]
+
+
 def test_voronoi_cells_prune(spark):
-    """Cells far from every query are not replicated."""
-    rows = [(i, [100.0 + i % 7, 0.1 * (i % 5)]) for i in range(100)] + [(1000 + i, [-100.0 - i % 7, 0.0]) for i in range(101, 140)]
+    """Of clustered rows, few are replicated to a group of queries, and few cells are visited in it."""
+    rows = clustered(4000, 16, 20, 0.01)
+    df = vectors(spark, rows)
+    cells = voronoi.Cells(least_pivots=16, most_pivots=64, sample=512, group_rows=4, query_rows=1000)
+    asked, sent, _ = voronoi.replicated(df.where("vec_id % 50 = 0"), df, 5, 256, "vec_id", "embedding", cells)
+    groups = asked.select("to").distinct().count()
+    assert groups >= 10 and sent.count() < 0.2 * groups * len(rows)
+    rows = [(r["vec_id"], r["embedding"]) for r in df.collect()]
+    assert found(voronoi.top(df.where("vec_id % 50 = 0"), df, cells=cells)) == brute(rows, 5, inner, True)
+
+
+def test_cells_that_cannot_gain_are_not_computed(monkeypatch):
+    import numpy as np
+
+    rows = clustered(4000, 16, 20, 0.01)
+    ids, v = np.arange(4000), voronoi.whole(np.asarray([x for _, x in rows]), 256)
+    seen, products = [], voronoi.exact_products
+    monkeypatch.setattr(voronoi, "exact_products", lambda q, d: seen.append(len(q) * len(d)) or products(q, d))
+    got = voronoi.solve_group(ids[::50], v[::50], np.full(80, -np.inf), ids, v, 5)
+    assert sum(seen) < 0.6 * 80 * 4000
+    want = {int(i): sorted(((-int(s), int(j)) for j, s in enumerate((v @ v[i]).astype(int)) if j != i))[:5] for i in ids[::50]}
+    assert {i: sorted((-s, j) for q, j, s in got if q == i) for i in want} == want
+
+
+def test_more_queries_than_a_task_takes(spark):
+    rows = clustered(300, 4, 3, 0.2)
     df = vectors(spark, rows)
-    assert found(voronoi.top(df.where("vec_id % 50 = 0"), df, cells=voronoi.Cells(4, 50))) == brute(rows, 5, inner, True)
+    rows = [(r["vec_id"], r["embedding"]) for r in df.collect()]
+    many = df.where("vec_id % 3 = 0")
+    want = brute([(i, v) for i, v in rows], 5, inner, True, every=3)
+    assert found(voronoi.top(many, df, cells=SMALL)) == want
 
 
 def test_no_vectors(spark):
