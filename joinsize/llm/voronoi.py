@@ -135,7 +135,7 @@ def best_of(ids: np.ndarray, scores: np.ndarray, k: int) -> tuple[np.ndarray, np
     return ids[first], scores[first]
 
 
-def solve_group(q_ids: np.ndarray, q: np.ndarray, floors: np.ndarray, d_ids: np.ndarray, d: np.ndarray, k: int) -> list[tuple[int, int, int]]:
+def solve_group(q_ids: np.ndarray, q: np.ndarray, floors: np.ndarray, d_ids: np.ndarray, d: np.ndarray, k: int, step: int = 1024) -> list[tuple[int, int, int]]:
     """(query, row, score) of the k best of every query among the rows, cell by cell in the order of their bounds.
 
     Rows below a query's floor need not be found, as others have its answers."""
@@ -151,12 +151,12 @@ def solve_group(q_ids: np.ndarray, q: np.ndarray, floors: np.ndarray, d_ids: np.
     bounds = loose(q @ pivots.T + norms[:, None] * away[None, :], norms[:, None] * size)
     visits = np.argsort(-np.where(np.isnan(bounds), np.inf, bounds).max(0))
     floors, held = floors.copy(), [(np.empty(0, dtype=np.int64), np.empty(0, dtype=np.int64)) for _ in q_ids]
-    # Cells are taken together until they are worth a product of matrices.
+    # Cells are taken together until their rows are worth a product of matrices.
     taken, n = [], 0
     for at, c in enumerate(visits):
         taken.append(c)
         n += starts[c + 1] - starts[c]
-        if n < 1024 and at < len(visits) - 1:
+        if n < step and at < len(visits) - 1:
             continue
         index = np.concatenate([order[starts[x] : starts[x + 1]] for x in taken])
         asks = np.flatnonzero(~(bounds[:, taken].max(1) < floors))

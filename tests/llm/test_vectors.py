@@ -107,7 +107,7 @@ def test_cells_that_cannot_gain_are_not_computed(monkeypatch):
     ids, v = np.arange(4000), voronoi.whole(np.asarray([x for _, x in rows]), 256)
     seen, products = [], voronoi.exact_products
     monkeypatch.setattr(voronoi, "exact_products", lambda q, d: seen.append(len(q) * len(d)) or products(q, d))
-    got = voronoi.solve_group(ids[::50], v[::50], np.full(80, -np.inf), ids, v, 5)
+    got = voronoi.solve_group(ids[::50], v[::50], np.full(80, -np.inf), ids, v, 5, step=64)
     assert sum(seen) < 0.6 * 80 * 4000
     want = {int(i): sorted(((-int(s), int(j)) for j, s in enumerate((v @ v[i]).astype(int)) if j != i))[:5] for i in ids[::50]}
     assert {i: sorted((-s, j) for q, j, s in got if q == i) for i in want} == want
