@@ -5,7 +5,7 @@ tables share; all rows of an included value are kept. Thresholds are whole numbe
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.hashing import Hash
@@ -63,6 +63,25 @@ def expected_size(freq: DataFrame, k: int | Column) -> DataFrame:
     return freq.agg(F.sum(F.col("f") * ftc_probability(F.col("f"), k)).alias("expected_rows"))
 
 
+def thresholds(freq: DataFrame, ps: list[float], name: str) -> DataFrame:
+    """One row of thresholds, <name>_0 and so on: those whose expected samples have p times all rows, for each p.
+
+    Of n rows, the histogram of frequencies has at most sqrt(2 n) bars. Where bars up to one are sampled in part and those
+    above are sure, the threshold is the sum of their squares over what is left of the sample; it is right if it lies
+    between that bar and the next."""
+    up = Window.orderBy("f")
+    bars = freq.groupBy("f").agg(F.count(F.lit(1)).alias("n"))
+    all_ = F.sum(F.col("f") * F.col("n")).over(Window.partitionBy())
+    bars = bars.select("f", F.sum(F.col("f") * F.col("f") * F.col("n")).over(up).alias("partial"), (all_ - F.sum(F.col("f") * F.col("n")).over(up)).alias("above"), all_.alias("total"), F.lead("f").over(up).alias("next"))
+
+    def best(p: float) -> Column:
+        room = F.lit(p) * F.col("total") - F.col("above")
+        k = F.col("partial") / F.when(room > 0, room)
+        return F.greatest(F.lit(1), F.round(F.coalesce(F.min(F.when((k >= F.col("f")) & (F.col("next").isNull() | (k <= F.col("next"))), k)), F.lit(1.0))).cast("long"))
+
+    return bars.agg(*[best(p).alias(f"{name}_{i}") for i, p in enumerate(ps)])
+
+
 def solve_threshold(freq: DataFrame, rows: float) -> int:
     """The threshold whose expected sample has so many rows. The histogram of frequencies has few bars: of n rows, at
     most sqrt(2 n); it is solved on the driver."""

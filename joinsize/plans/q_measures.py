@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import PRIME, draw_hash
+from ..functions.hashing import PRIME, draw_hash, drawn, drawn_hash
 from ..operators import correlated, exact, sketch
 from . import oracle as o
+from ..operators.threshold import thresholds
 from . import report, trials
 from . import variance as var
 from .graph import class_probabilities, inclusion_probability, plan_probabilities
@@ -18,10 +21,11 @@ QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
 N = o.number
 RUNS = 500
-SKETCH_RUNS = 60
 SEED = 11
 PS = [0.001, 0.002, 0.005, 0.01, 0.02, 0.05, 0.1]
 COPIES = draw_hash(SEED, "copies")
+#: Apart enough for all keys, and small enough for fifteen steps to stay below the prime of the hashes.
+PAD = 1 << 27
 
 
 def twin(sql):
@@ -87,46 +91,40 @@ class Pair:
         cells = " union all ".join(f"select {N(p)} p, trial, coalesce(n{j}, 0) n from (select t trial from range({n}) x(t)) left join w using (trial)" for j, p in enumerate(ps))
         return f"(with r1c as materialized ({o.drawn(n, SEED, ['r1'])}), r2c as materialized ({o.drawn(n, SEED, ['r2'])}), w as (select trial, {sums} from {side(0)} x join {side(1)} y using (trial, v) group by trial) {cells})"
 
-    # thresholds: closed form where no value is sure, which holds for all probabilities used
+    # thresholds: those whose expected samples have p times all rows
 
     def ftc(self, spark, d, ps, n=RUNS):
         p = self.pairs(spark, d)
-        f1, f2 = (exact.key_frequencies(df, k) for df, k in zip(self.frames(spark, d), self.keys))
-        sums = [f.agg(F.sum(F.col("f") * F.col("f")).alias(f"q{i}"), F.sum("f").alias(f"s{i}")) for i, f in enumerate((f1, f2))]
-        p = p.crossJoin(F.broadcast(sums[0])).crossJoin(F.broadcast(sums[1]))
-        k = lambda i, x: F.greatest(F.lit(1), F.round(F.col(f"q{i}") / (x * F.col(f"s{i}")))).cast("long")
-        return trials.threshold_trials(p, {x: (k(0, x), k(1, x)) for x in ps}, n, SEED, "f1_c", "f2_c")
+        for i, (df, k) in enumerate(zip(self.frames(spark, d), self.keys)):
+            p = p.crossJoin(F.broadcast(thresholds(exact.key_frequencies(df, k), ps, f"t{i}")))
+        return trials.threshold_trials(p, {x: (F.col(f"t0_{j}"), F.col(f"t1_{j}")) for j, x in enumerate(ps)}, n, SEED, "f1_c", "f2_c")
 
     def ftc_sql(self, ps, n=RUNS):
-        k = lambda i, x: f"greatest(1, cast(round(cast(q{i} as double) / ({N(x)} * s{i})) as bigint))"
-        kcols = ", ".join(f"{k(i, x)} t{i}_{j}" for i in (0, 1) for j, x in enumerate(ps))
+        ks = ", ".join(o.thresholds(f"({o.freq(self.sql_[i], self.keys[i])})", ps, f"t{i}") for i in (0, 1))
         hit = lambda j: f"h * t0_{j} <= f1 * {PRIME} and h * t1_{j} <= f2 * {PRIME}"
         sums = ", ".join(f"coalesce(sum(f1_c * f2_c / least(1.0, cast(f1 as double) / t0_{j}, cast(f2 as double) / t1_{j})) filter ({hit(j)}), 0.0) n{j}" for j in range(len(ps)))
         cells = " union all ".join(f"select {N(x)} p, trial, n{j} n from w" for j, x in enumerate(ps))
-        tot = ", ".join(f"(select sum(f * f) q{i}, sum(f) s{i} from ({o.freq(self.sql_[i], self.keys[i])}))" for i in (0, 1))
-        return f"(with r as materialized ({o.drawn(n, SEED, ['k0'])}), ks as (select {kcols} from {tot}), m as (select trial, f1, f2, f1_c, f2_c, ks.*, {o.bucket('v', 'k0')} h from ({self.sql_pairs()}), r, ks), w as (select trial, {sums} from m group by trial) {cells})"
+        return f"(with r as materialized ({o.drawn(n, SEED, ['k0'])}), ks as (select * from {ks}), m as (select trial, f1, f2, f1_c, f2_c, ks.*, {o.bucket('v', 'k0')} h from ({self.sql_pairs()}), r, ks), w as (select trial, {sums} from m group by trial) {cells})"
 
-    # sketches
+    # sketches: as many atoms as p times the mean number of rows of the two tables
 
-    def sign(self, spark, d, k, n=SKETCH_RUNS, late=None):
-        """late: (filter column, low, high) of the dimension table."""
+    def sign(self, spark, d, ps, n=RUNS, late=()):
+        """late: filters on attributes of the dimension table, each (attribute, low, high)."""
         fact, dim = self.frames(spark, d)
-        left = fact.groupBy(F.col(self.keys[0]).alias("v")).agg(F.count(F.lit(1)).alias("x"))
-        if late is None:
-            return trials.sketch_trials(left, dim.groupBy(F.col(self.keys[1]).alias("v")).agg(F.count(F.lit(1)).alias("x")), k, n, SEED)
-        right = exact.joint_frequencies(dim, self.keys[1], F.expr(late[0]).cast("long"))
-        return trials.sketch_trials(left, right, k, n, SEED, (None, sketch.range_domain(spark, (late[1], late[2]))))
-
-    def sign_sql(self, k, n=SKETCH_RUNS, late=None):
-        fams = ["k0"] + (["y1"] if late else [])
-        y = f", cast({late[0]} as bigint) y" if late else ""
-        psi = f" * {o.sign('y', 'y1')}" if late else ""
-        rng = f"join (select atom, sum({o.sign('y', 'y1')}) r from range({late[1]}, {late[2] + 1}) q(y), r group by 1) c using (atom)" if late else ""
-        prod = "cast(s0 as hugeint) * s1" + (" * c.r" if late else "")
-        return f"""(with r as materialized ({o.drawn(n * k, SEED, fams, 'atom')}),
-a as (select atom, sum(x * {o.sign('v', 'k0')}) s0 from (select {self.keys[0]} v, count(*) x from {self.sql_[0]} group by 1), r group by 1),
-b as (select atom, sum(x * {o.sign('v', 'k0')}{psi}) s1 from (select {self.keys[1]} v{y}, count(*) x from {self.sql_[1]} group by all), r group by 1)
-select atom // {k} trial, sum({prod}) n from a join b using (atom) {rng} group by 1)"""
+        sizes = [fact.count(), dim.count()]
+        left = fact.groupBy(F.col(self.keys[0]).alias("v")).agg(F.count(F.lit(1)).alias("x")).where("v is not null")
+        own = {f"y{i}": F.expr(a).cast("long") for i, (a, _, _) in enumerate(late)}
+        right = dim.select(F.col(self.keys[1]).alias("v"), *[c.alias(y) for y, c in own.items()]).dropna().groupBy("v", *own).agg(F.count(F.lit(1)).alias("x"))
+        ranges = [(sketch.range_domain(spark, (lo, hi)).select(F.col("y").alias(f"y{i}"), F.lit(1).cast("long").alias("x")), {f"y{i}": f"y{i}"}) for i, (_, lo, hi) in enumerate(late)]
+        return trials.sketch_trials([(left, {"k0": "v"}), (right, {"k0": "v"} | {y: y for y in own}), *ranges], {p: sketch.atoms_for_budget(p, sizes) for p in ps}, n, SEED)
+
+    def sign_sql(self, ps, n=RUNS, late=()):
+        own = "".join(f", cast({a} as bigint) y{i}" for i, (a, _, _) in enumerate(late))
+        left = f"(select {self.keys[0]} v, count(*) x from {self.sql_[0]} where {self.keys[0]} is not null group by 1)"
+        right = f"(select {self.keys[1]} v{own}, count(*) x from {self.sql_[1]} where {self.keys[1]} is not null group by all)"
+        ranges = [(f"(select y y{i}, 1 x from range({lo}, {hi + 1}) q(y))", {f"y{i}": f"y{i}"}) for i, (_, lo, hi) in enumerate(late)]
+        values = {"k0": "v"} | {f"y{i}": f"y{i}" for i in range(len(late))}
+        return o.sketch_trials([(left, {"k0": "v"}), (right, values), *ranges], ps, [f"select count(*) from {x}" for x in self.sql_], n, SEED)
 
 
 def _t(name):
@@ -142,7 +140,7 @@ REPLICATED_ONE = Pair(
     _t("orders"), lambda s, d: replicate_rows(t(s, d, "customer"), "c_custkey", COPIES, 1, 100).withColumn("row", F.col("c_custkey") * 1000 + F.col("copy")),
     dim_sql=f"(select c.*, copy, c_custkey * 1000 + copy row from customer c, lateral (select unnest(range(1, {o.bucket('c_custkey', COPIES)} % 100 + 2)) copy))", rids=("o_orderkey", "row"),
 )
-PADDED = Pair(_t("orders"), lambda s, d: pad_unmatched_keys(t(s, d, "customer"), "c_custkey"), dim_sql=f"(select c_custkey + pad * {1 << 40} c_custkey, c_nationkey, c_acctbal from customer, range(16) x(pad))")
+PADDED = Pair(_t("orders"), lambda s, d: pad_unmatched_keys(t(s, d, "customer"), "c_custkey", step=PAD), dim_sql=f"(select c_custkey + pad * {PAD} c_custkey, c_nationkey, c_acctbal from customer, range(16) x(pad))")
 NO_SKEW = Pair(lambda s, d: dedupe_keys(t(s, d, "orders"), "o_custkey", "o_orderkey"), _t("customer"), fact_sql="(select o_custkey, min(o_orderkey) o_orderkey from orders group by 1)")
 HIGH = Pair(lambda s, d: hot_orders(s, d), _t("customer"), fact_sql=HOT_SQL)
 
@@ -151,34 +149,40 @@ def filtered(cond: str) -> Pair:
     return Pair(_t("orders"), _t("customer"), cond=("true", cond))
 
 
-def errors(pair: Pair, ps, methods=("bern", "ftc", "corr"), atoms: dict[float, int] | None = None, late=None, runs=RUNS):
-    """method, p, trials, mean and relative error of the methods on one workload, in both engines."""
-    factors = {"bern": (lambda: F.col("p") * F.col("p"), "(p * p)"), "corr": (lambda: F.col("p"), "p")}
+FACTORS = {"bern": (lambda: F.col("p") * F.col("p"), "(p * p)"), "corr": (lambda: F.col("p"), "p")}
+
+
+def spreads(pair: Pair, ps, m: str, spark, d, late=(), runs=RUNS) -> DataFrame:
+    """p, trials, mean, sd of one method."""
+    if m == "sign":
+        return trials.spread(pair.sign(spark, d, ps, runs, late), F.col("k"), "p", "k").drop("k")
+    made = getattr(pair, m)(spark, d, ps, runs)
+    return trials.spread_of_doubles(made, "p") if m == "ftc" else trials.spread(made, FACTORS[m][0](), "p")
+
+
+def spreads_sql(pair: Pair, ps, m: str, late=(), runs=RUNS) -> str:
+    if m == "sign":
+        return f"select p, trials, mean, sd from ({o.spread('k', 'p, k', pair.sign_sql(ps, runs, late) + ' t')})"
+    made = getattr(pair, f"{m}_sql")(ps, runs)
+    return f"select p, count(*) trials, avg(n) mean, stddev_pop(n) sd from {made} t group by p" if m == "ftc" else o.spread(FACTORS[m][1], "p", f"{made} t")
+
+
+ALL = ("bern", "ftc", "corr", "sign")
+
+
+def errors(pair: Pair, ps, methods=ALL, late=(), runs=RUNS, sketched=None):
+    """method, p, trials, mean and relative error of the methods on one workload, in both engines. sketched: the
+    probabilities whose budget a sketch gets (all by default)."""
+    own = {m: (sketched if m == "sign" and sketched else ps) for m in methods}
 
     def run(spark, d):
-        out = []
-        for m in methods:
-            made = getattr(pair, m)(spark, d, ps, runs)
-            s = trials.spread_of_doubles(made, "p") if m == "ftc" else trials.spread(made, factors[m][0](), "p")
-            out.append(s.select(F.lit(m).alias("method"), "p", "trials", "mean", "sd"))
-        for p, k in (atoms or {}).items():
-            s = trials.spread(pair.sign(spark, d, k, late=late), F.lit(float(k)))
-            out.append(s.select(F.lit("sign").alias("method"), F.lit(p).alias("p"), "trials", "mean", "sd"))
-        all_ = out[0]
-        for x in out[1:]:
-            all_ = all_.unionByName(x)
-        joined = report.relative_error(all_.crossJoin(F.broadcast(pair.truth(spark, d))), F.col("truth"))
+        parts = [spreads(pair, own[m], m, spark, d, late, runs).select(F.lit(m).alias("method"), "p", "trials", "mean", "sd") for m in methods]
+        joined = report.relative_error(reduce(DataFrame.unionByName, parts).crossJoin(F.broadcast(pair.truth(spark, d))), F.col("truth"))
         return joined.select("method", "p", "trials", F.round(F.col("mean") / F.col("truth"), 6).alias("mean_ratio"), "relative_error")
 
-    parts = []
-    for m in methods:
-        made = getattr(pair, f"{m}_sql")(ps, runs)
-        s = f"select p, count(*) trials, avg(n) mean, stddev_pop(n) sd from {made} t group by p" if m == "ftc" else o.spread(factors[m][1], "p", f"{made} t")
-        parts.append(f"select '{m}' as \"method\", p, trials, mean, sd from ({s})")
-    for p, k in (atoms or {}).items():
-        parts.append(f"select 'sign' as \"method\", {N(p)} p, trials, mean, sd from ({o.spread(N(float(k)), relation=pair.sign_sql(k, late=late) + ' t')})")
+    parts = " union all ".join(f"select '{m}' as \"method\", p, trials, mean, sd from ({spreads_sql(pair, own[m], m, late, runs)})" for m in methods)
     truth = f"(select cast(sum(f1_c * f2_c) as double) truth from ({pair.sql_pairs()}))"
-    return run, f"select method, p, trials, round(mean / truth, 6) mean_ratio, round(sd / truth, 6) relative_error from ({' union all '.join(parts)}), {truth}"
+    return run, f"select method, p, trials, round(mean / truth, 6) mean_ratio, round(sd / truth, 6) relative_error from ({parts}), {truth}"
 
 
 def put(name, both):
@@ -187,25 +191,21 @@ def put(name, both):
 
 TEN = [0.01, 0.1]
 put("rel_error_memory", errors(BASE, PS, ("corr",)))
-put("w2_memory", errors(BASE, PS, ("bern", "ftc", "corr"), {0.001: 8, 0.01: 82}))
-put("w3_replicated", errors(REPLICATED, [0.01], ("bern", "ftc", "corr"), {0.01: 82}, runs=100))
-put("w3_replicated_from_one", errors(REPLICATED_ONE, [0.01], ("corr",)))
-put("w4_padded", errors(PADDED, TEN, ("bern", "ftc", "corr"), {0.01: 82}, runs=100))
-put("w5_no_skew", errors(NO_SKEW, TEN, ("bern", "ftc", "corr"), {0.01: 82}, runs=200))
-put("w5_medium", errors(BASE, TEN, ("bern", "ftc", "corr"), {0.01: 82}, runs=200))
-put("w5_high", errors(HIGH, TEN, ("bern", "ftc", "corr"), {0.01: 82}, runs=200))
+put("w2_memory", errors(BASE, PS))
+put("w3_replicated", errors(REPLICATED, PS))
+put("w3_replicated_from_one", errors(REPLICATED_ONE, PS, ("bern", "corr")))
+put("w4_padded", errors(PADDED, PS, sketched=PS[:5]))
+put("w5_no_skew", errors(NO_SKEW, PS))
+put("w5_medium", errors(BASE, PS))
+put("w5_high", errors(HIGH, PS))
 
 
-def sweep(pairs: dict[float, tuple], ps=(0.01,), runs=100):
+def sweep(pairs: dict[float, tuple], ps=(0.01,)):
     """One workload under several filters: limit and the columns of `errors`."""
-    made = {x: errors(filtered(cond), list(ps), ("bern", "ftc", "corr"), {0.01: 20}, late, runs) for x, (cond, late) in pairs.items()}
+    made = {x: errors(filtered(cond), list(ps), late=(late,)) for x, (cond, late) in pairs.items()}
 
     def run(spark, d):
-        out = None
-        for x, (f, _) in made.items():
-            one = f(spark, d).select(F.lit(float(x)).alias("limit_"), "*")
-            out = one if out is None else out.unionByName(one)
-        return out
+        return reduce(DataFrame.unionByName, [f(spark, d).select(F.lit(float(x)).alias("limit_"), "*") for x, (f, _) in made.items()])
 
     return run, " union all ".join(f"select {N(float(x))} limit_, * from ({s})" for x, (_, s) in made.items())
 
@@ -213,60 +213,40 @@ def sweep(pairs: dict[float, tuple], ps=(0.01,), runs=100):
 put("w6_nation_filter", sweep({x: (f"c_nationkey < {x}", ("c_nationkey", 0, x - 1)) for x in (1, 5, 10, 15, 20, 25)}))
 put("w7_balance_filter", sweep({x: (f"c_acctbal < {x}", ("floor(c_acctbal / 100)", -10, x // 100 - 1)) for x in (0, 2000, 4000, 6000, 8000, 10000)}))
 
-_cases = {"none": (BASE, None), "nation": (filtered("c_nationkey < 13"), ("c_nationkey", 0, 12)), "balance": (filtered("c_acctbal < 5000"), ("floor(c_acctbal / 100)", -10, 49))}
+NATION, BALANCE = ("c_nationkey", 0, 12), ("floor(c_acctbal / 100)", -10, 49)
+_cases = {"none": (BASE, ()), "nation": (filtered("c_nationkey < 13"), (NATION,)), "balance": (filtered("c_acctbal < 5000"), (BALANCE,))}
 
 
-def sd_table(cases, k=82):
-    def run(spark, d):
-        out = None
-        for name, (pair, late) in cases.items():
-            one = trials.spread(pair.sign(spark, d, k, late=late), F.lit(float(k))).select(F.lit(name).alias("case_"), "trials", F.round("sd", 3).alias("sd"))
-            out = one if out is None else out.unionByName(one)
-        return out
-
-    return run, " union all ".join(f"select '{name}' case_, trials, round(sd, 3) sd from ({o.spread(N(float(k)), relation=pair.sign_sql(k, late=late) + ' t')})" for name, (pair, late) in cases.items())
+def sd_table(cases, p=0.01):
+    """Standard deviations of sketches of the budget that p gives."""
 
+    def run(spark, d):
+        return reduce(DataFrame.unionByName, [spreads(pair, [p], "sign", spark, d, late).select(F.lit(name).alias("case_"), "trials", F.round("sd", 3).alias("sd")) for name, (pair, late) in cases.items()])
 
-put("sketch_sd_table", sd_table({"none": _cases["none"], "nation": _cases["nation"]}, 41))
-put("w8_sketch_sd", sd_table(_cases, 41))
+    return run, " union all ".join(f"select '{name}' case_, trials, round(sd, 3) sd from ({spreads_sql(pair, [p], 'sign', late)})" for name, (pair, late) in cases.items())
 
 
-@twin(f"""with r as materialized ({o.drawn(20 * 41, SEED, ['k0', 'y0', 'y1'], 'atom')}),
-a as (select atom, sum(x * {o.sign('v', 'k0')}) s from (select o_custkey v, count(*) x from orders group by 1), r group by 1),
-b as (select atom, sum(x * {o.sign('v', 'k0')} * {o.sign('y', 'y0')} * {o.sign('z', 'y1')}) s from (select c_custkey v, c_nationkey y, cast(floor(c_acctbal / 100) as bigint) z, count(*) x from customer group by all), r group by 1),
-c as (select atom, sum({o.sign('y', 'y0')}) s from range(13) q(y), r group by 1), e as (select atom, sum({o.sign('y', 'y1')}) s from range(-10, 50) q(y), r group by 1),
-p as (select atom // 41 trial, sum(cast(a.s as hugeint) * b.s * c.s * e.s) n from a join b using (atom) join c using (atom) join e using (atom) group by 1)
-select trials, round(sd, 3) sd, round(sd / (select count(*) from orders join customer on o_custkey = c_custkey where c_nationkey < 13 and c_acctbal < 5000), 6) relative_error from ({o.spread(N(41.0), relation='p')})""")
-def w9_two_filters(spark, d):
-    """Both filters at once: signs of two filter attributes in one sketch."""
-    k, n = 41, 20
-    a = sketch.atoms(spark, k * n, SEED, ["k0", "y0", "y1"])
-    c = t(spark, d, "customer")
-    parts = [
-        sketch.sign_sketch(t(spark, d, "orders"), {"k0": F.col("o_custkey")}, a),
-        sketch.sign_sketch(c, {"k0": F.col("c_custkey"), "y0": F.col("c_nationkey"), "y1": sketch.bucket_of(F.col("c_acctbal"), 100.0)}, a),
-        sketch.filter_sketch(sketch.range_domain(spark, (0, 12)), "y0", a),
-        sketch.filter_sketch(sketch.range_domain(spark, (-10, 49)), "y1", a),
-    ]
-    each = sketch.products(*parts).groupBy(F.floor(F.col("atom") / k).cast("long").alias("trial")).agg(F.sum("product").alias("n"))
-    truth = filtered("c_nationkey < 13 and c_acctbal < 5000").truth(spark, d)
-    return trials.spread(each, F.lit(float(k))).crossJoin(F.broadcast(truth)).select("trials", F.round("sd", 3).alias("sd"), F.round(F.col("sd") / F.col("truth"), 6).alias("relative_error"))
+put("sketch_sd_table", sd_table({"none": _cases["none"], "nation": _cases["nation"]}, 0.005))
+put("w8_sketch_sd", sd_table(_cases))
+# Both filters at once: signs of two filter attributes in one sketch.
+put("w9_two_filters", errors(filtered("c_nationkey < 13 and c_acctbal < 5000"), [0.01], late=(NATION, BALANCE)))
 
 
 # Histograms, bias, agreement, q-error
 
 
 def histogram(pair, p, width):
+    """Estimates by bins, all methods."""
+    factors = {"bern": p * p, "corr": p, "ftc": 1.0, "sign": None}
+
     def run(spark, d):
-        parts = {"bern": (pair.bern(spark, d, [p]), p * p), "corr": (pair.corr(spark, d, [p]), p), "ftc": (pair.ftc(spark, d, [p]), 1.0), "sign": (pair.sign(spark, d, 82), 82.0)}
-        out = None
-        for m, (made, factor) in parts.items():
-            one = report.estimate_histogram(made, F.lit(factor), width).select(F.lit(m).alias("method"), "*")
-            out = one if out is None else out.unionByName(one)
-        return out
+        out = []
+        for m, factor in factors.items():
+            made = getattr(pair, m)(spark, d, [p])
+            out.append(report.estimate_histogram(made, F.col("k") if factor is None else F.lit(factor), width).select(F.lit(m).alias("method"), "*"))
+        return reduce(DataFrame.unionByName, out)
 
-    made = {"bern": (pair.bern_sql([p]), p * p), "corr": (pair.corr_sql([p]), p), "ftc": (pair.ftc_sql([p]), 1.0), "sign": (pair.sign_sql(82), 82.0)}
-    return run, " union all ".join(f"select '{m}' as \"method\", cast(floor(cast(n as double) / {N(f)} / {N(float(width))}) as bigint) * {int(width)} lower, count(*) estimates from {s} t group by 2" for m, (s, f) in made.items())
+    return run, " union all ".join(f"select '{m}' as \"method\", cast(floor(cast(n as double) / {'k' if f is None else N(f)} / {N(float(width))}) as bigint) * {int(width)} lower, count(*) estimates from {getattr(pair, f'{m}_sql')([p])} t group by 2" for m, f in factors.items())
 
 
 put("w1_histogram", histogram(BASE, 0.01, 2500))
@@ -315,106 +295,137 @@ def sample_sizes(spark, d):
 # Three tables
 
 
-def graph_trials(spark, d, graph, p, n, filters=None):
-    """Correlated trials of any join graph: key vectors of the join meet every redraw of its classes' hashes."""
-    from ..functions.hashing import drawn, drawn_hash
-
-    classes, q = graph.class_names(), class_probabilities(graph, p)
+def graph_trials(spark, d, graph, plans, n, filters=None):
+    """Correlated trials of any join graph: key vectors of the join meet every redraw of its classes' hashes.
+    plans: the tables' probabilities for each p."""
+    classes, qs = graph.class_names(), {x: class_probabilities(graph, p) for x, p in plans.items()}
     vectors = correlated.key_vectors(graph, {x: t(spark, d, x) for x in graph.tables}, filters).withColumn("n", F.col("n").cast("long"))
-    met = vectors.crossJoin(F.broadcast(drawn(spark, n, SEED, [f"h{k}" for k in classes])))
-    for k in classes:
-        met = met.where(drawn_hash(f"h{k}").bucket(F.col(k)) < o.below(q[k]))
-    return trials.long_form(met.groupBy("trial").agg(F.sum("n").alias("n0")), spark, n, {"n0": inclusion_probability(graph, p)})
+    met = vectors.crossJoin(F.broadcast(drawn(spark, n, SEED, [f"h{k}" for k in classes]))).select("trial", "n", *[drawn_hash(f"h{k}").bucket(F.col(k)).alias(f"b_{k}") for k in classes])
+    hit = lambda q: reduce(lambda a, b: a & b, [F.col(f"b_{k}") < o.below(q[k]) for k in classes])
+    wide = met.where(hit(qs[max(qs)])).groupBy("trial").agg(*[F.sum(F.when(hit(q), F.col("n")).otherwise(0)).alias(f"n{i}") for i, q in enumerate(qs.values())])
+    return trials.long_form(wide, spark, n, {f"n{i}": x for i, x in enumerate(plans)})
 
 
-def graph_sql(graph, p, n, cond="true"):
-    classes, q = graph.class_names(), class_probabilities(graph, p)
+def graph_sql(graph, plans, n, cond="true"):
+    classes, qs = graph.class_names(), {x: class_probabilities(graph, p) for x, p in plans.items()}
     first = {}
     for a, k in graph.classes().items():
         first.setdefault(k, a)
     cols, on = ", ".join(f"{a} v_{k}" for k, a in first.items()), " and ".join(f"{a} = {b}" for a, b in graph.edges)
-    tests = " and ".join(f"{o.bucket(f'v_{k}', f'h{k}')} < {o.below(q[k])}" for k in classes)
-    return f"(with r as materialized ({o.drawn(n, SEED, [f'h{k}' for k in classes])}), v as (select {cols}, count(*) n from {', '.join(graph.tables)} where {on} and {cond} group by all), w as (select trial, sum(n) n from v, r where {tests} group by trial) select {N(inclusion_probability(graph, p))} p, trial, coalesce(n, 0) n from (select t trial from range({n}) x(t)) left join w using (trial))"
+    hit = lambda q: " and ".join(f"b_{k} < {o.below(q[k])}" for k in classes)
+    met = f"(select trial, n, {', '.join(o.bucket(f'v_{k}', f'h{k}') + f' b_{k}' for k in classes)} from v, r)"
+    sums = ", ".join(f"coalesce(sum(n) filter ({hit(q)}), 0) n{i}" for i, q in enumerate(qs.values()))
+    cells = " union all ".join(f"select {N(x)} p, trial, coalesce(n{i}, 0) n from (select t trial from range({n}) x(t)) left join w using (trial)" for i, x in enumerate(plans))
+    return f"(with r as materialized ({o.drawn(n, SEED, [f'h{k}' for k in classes])}), v as materialized (select {cols}, count(*) n from {', '.join(graph.tables)} where {on} and {cond} group by all), w as materialized (select trial, {sums} from {met} where {hit(qs[max(qs)])} group by trial) {cells})"
 
 
 STAR_RIDS = {"lineitem": LINE_SQL, "part": "p_partkey", "supplier": "s_suppkey"}
 CHAIN_RIDS = {"customer": "c_custkey", "orders": "o_orderkey", "lineitem": LINE_SQL}
 
 
-def graph_bernoulli(spark, d, graph, p, n, filters=None):
-    """Bernoulli trials of any join graph: rows meet every redraw, and counts by redraw and class values are joined."""
-    from ..functions.hashing import drawn, drawn_hash
-
-    parts = []
+def graph_bernoulli(spark, d, graph, plans, n, filters=None):
+    """Bernoulli trials of any join graph: rows meet every redraw, and counts by redraw and class values are joined, for
+    each p from those of the largest."""
+    sides = []
     for i, x in enumerate(graph.tables):
         rid = line_key() if x == "lineitem" else F.col({**STAR_RIDS, **CHAIN_RIDS}[x])
         rows = t(spark, d, x).where((filters or {}).get(x, "true")).select(*[F.col(c[0]).alias(k) for k, c in graph.columns(x).items()], rid.alias("rid"))
-        met = rows.crossJoin(F.broadcast(drawn(spark, n, SEED, [f"r{i}"]))).where(drawn_hash(f"r{i}").bucket(F.col("rid")) < o.below(p[x]))
-        keys = ("trial", *graph.columns(x))
-        parts.append((met.groupBy(*keys).agg(F.count(F.lit(1)).cast(exact.COUNT).alias("n")), keys))
-    wide = exact.multiply(parts, ("trial",)).select("trial", F.col("n").cast("long").alias("n0"))
-    scale = 1.0
-    for x in graph.tables:
-        scale *= p[x]
-    return trials.long_form(wide, spark, n, {"n0": scale})
-
-
-def graph_bernoulli_sql(graph, p, n, cond="true"):
-    scale, rel, draws = 1.0, [], []
+        met = rows.crossJoin(F.broadcast(drawn(spark, n, SEED, [f"r{i}"]))).select("trial", *graph.columns(x), drawn_hash(f"r{i}").bucket(F.col("rid")).alias("h"))
+        met = met.where(F.col("h") < o.below(plans[max(plans)][x]))
+        sides.append(met.groupBy("trial", *graph.columns(x)).agg(*[F.count_if(F.col("h") < o.below(p[x])).alias(f"n{j}") for j, p in enumerate(plans.values())]))
+    joined = sides[0]
+    for i, x in enumerate(graph.tables[1:], 1):
+        more = sides[i].withColumnsRenamed({f"n{j}": f"m{j}" for j in range(len(plans))})
+        joined = joined.join(more, ["trial", *[k for k in graph.columns(x) if k in joined.columns]]).withColumns({f"n{j}": F.col(f"n{j}") * F.col(f"m{j}") for j in range(len(plans))}).drop(*[f"m{j}" for j in range(len(plans))])
+    wide = joined.groupBy("trial").agg(*[F.sum(f"n{j}").alias(f"n{j}") for j in range(len(plans))])
+    return trials.long_form(wide, spark, n, {f"n{i}": x for i, x in enumerate(plans)})
+
+
+def graph_bernoulli_sql(graph, plans, n, cond="true", on_table=None):
+    draws, rel = [], []
     for i, x in enumerate(graph.tables):
-        scale *= p[x]
         draws.append(f"c{i} as materialized ({o.drawn(n, SEED, [f'r{i}'])})")
-        rel.append(f"(select * from (select *, {({**STAR_RIDS, **CHAIN_RIDS})[x]} rid from {x}), c{i} where {o.bucket('rid', f'r{i}')} < {o.below(p[x])}) {x}")
-    on = " and ".join([*(f"{a} = {b}" for a, b in graph.edges), *(f"{graph.tables[0]}.trial = {x}.trial" for x in graph.tables[1:])])
-    return f"(with {', '.join(draws)}, w as (select {graph.tables[0]}.trial, count(*) n from {', '.join(rel)} where {on} and {cond} group by 1) select {N(scale)} p, trial, coalesce(n, 0) n from (select t trial from range({n}) x(t)) left join w using (trial))"
-
-
-def star_sketch(spark, d, k, n, late=False):
-    a = sketch.atoms(spark, k * n, SEED, ["k0", "k1", "y0"])
-    cols = {"k1": F.col("s_suppkey")} | ({"y0": F.col("s_nationkey")} if late else {})
-    parts = [sketch.sign_sketch(t(spark, d, "lineitem"), {"k0": F.col("l_partkey"), "k1": F.col("l_suppkey")}, a), sketch.sign_sketch(t(spark, d, "part"), {"k0": F.col("p_partkey")}, a), sketch.sign_sketch(t(spark, d, "supplier"), cols, a)]
+        keys = {k: c[0] for k, c in graph.columns(x).items()}
+        counts = ", ".join(f"count(*) filter (h < {o.below(p[x])}) n{j}" for j, p in enumerate(plans.values()))
+        where = cond if x == on_table else "true"
+        rel.append(f"(select trial, {', '.join(f'{c} v_{k}' for k, c in keys.items())}, {counts} from (select *, {o.bucket('rid', f'r{i}')} h from (select *, {({**STAR_RIDS, **CHAIN_RIDS})[x]} rid from {x} where {where}), c{i}) where h < {o.below(plans[max(plans)][x])} group by all) g{i}")
+    joined, seen = rel[0], set(graph.columns(graph.tables[0]))
+    for i, x in enumerate(graph.tables[1:], 1):
+        shared = [k for k in graph.columns(x) if k in seen]
+        seen |= set(graph.columns(x))
+        joined = f"{joined} join {rel[i]} using (trial, {', '.join(f'v_{k}' for k in shared)})"
+    sums = ", ".join(f"sum({' * '.join(f'g{i}.n{j}' for i in range(len(graph.tables)))}) n{j}" for j in range(len(plans)))
+    cells = " union all ".join(f"select {N(x)} p, trial, coalesce(n{j}, 0) n from (select t trial from range({n}) x(t)) left join w using (trial)" for j, x in enumerate(plans))
+    return f"(with {', '.join(draws)}, w as materialized (select trial, {sums} from {joined} group by trial) {cells})"
+
+
+def graph_sketch(spark, d, graph, ps, n, late=None):
+    """Sketches of any join graph, a sign family a class. late: (table, attribute, low, high) of a filter."""
+    sides, sizes = [], []
+    for x in graph.tables:
+        df, own = t(spark, d, x), {k: F.col(c[0]) for k, c in graph.columns(x).items()}
+        sizes.append(df.count())
+        if late and late[0] == x:
+            own["y0"] = F.expr(late[1]).cast("long")
+        sides.append((df.select(*[c.alias(f) for f, c in own.items()]).dropna().groupBy(*own).agg(F.count(F.lit(1)).alias("x")), {f: f for f in own}))
     if late:
-        parts.append(sketch.filter_sketch(sketch.range_domain(spark, (0, 12)), "y0", a))
-    return sketch.products(*parts).groupBy(F.floor(F.col("atom") / k).cast("long").alias("trial")).agg(F.sum("product").alias("n"))
+        sides.append((sketch.range_domain(spark, late[2:]).select(F.col("y").alias("y0"), F.lit(1).cast("long").alias("x")), {"y0": "y0"}))
+    return trials.sketch_trials(sides, {p: sketch.atoms_for_budget(p, sizes) for p in ps}, n, SEED)
 
 
-def star_sketch_sql(k, n, late=False):
-    y, psi = (", s_nationkey y", f" * {o.sign('y', 'y0')}") if late else ("", "")
-    rng = f"join (select atom, sum({o.sign('y', 'y0')}) s from range(13) q(y), r group by 1) e using (atom)" if late else ""
-    return f"""(with r as materialized ({o.drawn(k * n, SEED, ['k0', 'k1', 'y0'], 'atom')}),
-a as (select atom, sum(x * {o.sign('v', 'k0')} * {o.sign('w', 'k1')}) s from (select l_partkey v, l_suppkey w, count(*) x from lineitem group by 1, 2), r group by 1),
-b as (select atom, sum(x * {o.sign('v', 'k0')}) s from (select p_partkey v, count(*) x from part group by 1), r group by 1),
-c as (select atom, sum(x * {o.sign('v', 'k1')}{psi}) s from (select s_suppkey v{y}, count(*) x from supplier group by all), r group by 1)
-select atom // {k} trial, sum(cast(a.s as hugeint) * b.s * c.s{' * e.s' if late else ''}) n from a join b using (atom) join c using (atom) {rng} group by 1)"""
+def graph_sketch_sql(graph, ps, n, late=None):
+    sides = []
+    for x in graph.tables:
+        own = {k: c[0] for k, c in graph.columns(x).items()} | ({"y0": f"cast({late[1]} as bigint)"} if late and late[0] == x else {})
+        sides.append((f"(select {', '.join(f'{c} f_{f}' for f, c in own.items())}, count(*) x from {x} group by all)", {f: f"f_{f}" for f in own}))
+    if late:
+        sides.append((f"(select y f_y0, 1 x from range({late[2]}, {late[3] + 1}) q(y))", {"y0": "f_y0"}))
+    return o.sketch_trials(sides, ps, [f"select count(*) from {x}" for x in graph.tables], n, SEED)
 
 
-def graph_errors(graph, anchor, p_anchor, sketches, runs=100, filters=None, cond="true"):
-    """method, trials, mean and relative error of Bernoulli, correlated and sketch estimates of a join of several tables.
-    sketches: (frame of trials, SQL of it, atoms), or None."""
-    p = plan_probabilities(graph, anchor, p_anchor)
+def graph_errors(graph, anchor, ps, sketched, filter_=None, late=None, runs=RUNS):
+    """method, p, trials, mean and relative error of Bernoulli, correlated and sketch estimates of a join of several
+    tables, p that of the anchor's sample. sketched: the p whose budgets sketches get. filter_: (table, condition)."""
+    plans = {x: plan_probabilities(graph, anchor, x) for x in ps}
+    filters, cond = ({filter_[0]: filter_[1]}, filter_[1]) if filter_ else (None, "true")
+    scale = lambda p: reduce(lambda a, b: a * b, [p[x] for x in graph.tables], 1.0)
+    factors = {"bern": {x: scale(p) for x, p in plans.items()}, "corr": {x: inclusion_probability(graph, p) for x, p in plans.items()}}
 
     def run(spark, d):
         truth = exact.exact_join_size(graph, {x: t(spark, d, x) for x in graph.tables}, filters).select(F.col("join_size").cast("double").alias("truth"))
-        parts = [(m, trials.spread(f(spark, d, graph, p, runs, filters), F.col("p"), "p")) for m, f in (("bern", graph_bernoulli), ("corr", graph_trials))]
-        if sketches:
-            parts.append(("sign", trials.spread(sketches[0](spark, d), F.lit(float(sketches[2])))))
-        both = None
-        for m, s in parts:
-            one = s.select(F.lit(m).alias("method"), "trials", "mean", "sd")
-            both = one if both is None else both.unionByName(one)
-        both = both.crossJoin(F.broadcast(truth))
-        return both.select("method", "trials", F.round(F.col("mean") / F.col("truth"), 6).alias("mean_ratio"), F.round(F.col("sd") / F.col("truth"), 6).alias("relative_error"))
-
-    parts = [f"select '{m}' as \"method\", trials, mean, sd from ({o.spread('p', 'p', f(graph, p, runs, cond) + ' t')})" for m, f in (("bern", graph_bernoulli_sql), ("corr", graph_sql))]
-    if sketches:
-        parts.append(f"select 'sign', trials, mean, sd from ({o.spread(N(float(sketches[2])), relation=sketches[1] + ' t')})")
+        parts = []
+        for m, f in (("bern", graph_bernoulli), ("corr", graph_trials)):
+            factor = reduce(lambda out, x: F.when(F.col("p") == x, F.lit(factors[m][x])).otherwise(out), ps, F.lit(1.0))
+            made = f(spark, d, graph, plans, runs, filters).withColumn("k", factor)
+            parts.append(trials.spread(made, F.col("k"), "p", "k").select(F.lit(m).alias("method"), "p", "trials", "mean", "sd"))
+        parts.append(trials.spread(graph_sketch(spark, d, graph, sketched, runs, late), F.col("k"), "p", "k").select(F.lit("sign").alias("method"), "p", "trials", "mean", "sd"))
+        both = reduce(DataFrame.unionByName, parts).crossJoin(F.broadcast(truth))
+        return both.select("method", "p", "trials", F.round(F.col("mean") / F.col("truth"), 6).alias("mean_ratio"), F.round(F.col("sd") / F.col("truth"), 6).alias("relative_error"))
+
+    parts = []
+    for m, made in (("bern", graph_bernoulli_sql(graph, plans, runs, cond, filter_[0] if filter_ else None)), ("corr", graph_sql(graph, plans, runs, cond))):
+        factor = f"case p {' '.join(f'when {N(x)} then {N(factors[m][x])}' for x in ps)} end"
+        parts.append(f"select '{m}' as \"method\", p, trials, mean, sd from ({o.spread('k', 'p, k', f'(select *, {factor} k from {made}) t')})")
+    parts.append(f"select 'sign', p, trials, mean, sd from ({o.spread('k', 'p, k', graph_sketch_sql(graph, sketched, runs, late) + ' t')})")
     on = " and ".join(f"{a} = {b}" for a, b in graph.edges)
-    return run, f"select method, trials, round(mean / truth, 6) mean_ratio, round(sd / truth, 6) relative_error from ({' union all '.join(parts)}), (select cast(count(*) as double) truth from {', '.join(graph.tables)} where {on} and {cond})"
+    return run, f"select method, p, trials, round(mean / truth, 6) mean_ratio, round(sd / truth, 6) relative_error from ({' union all '.join(parts)}), (select cast(count(*) as double) truth from {', '.join(graph.tables)} where {on} and {cond})"
+
+
+put("w10_star3", graph_errors(STAR, "lineitem", PS, PS[:4]))
+put("w10_chain3", graph_errors(CHAIN, "orders", PS, PS[:4]))
+
+
+def limits(make, values):
+    """The same experiment for several limits of its filter."""
+    made = {x: make(x) for x in values}
+
+    def run(spark, d):
+        return reduce(DataFrame.unionByName, [f(spark, d).select(F.lit(float(x)).alias("limit_"), "*") for x, (f, _) in made.items()])
+
+    return run, " union all ".join(f"select {N(float(x))} limit_, * from ({s})" for x, (_, s) in made.items())
 
 
-put("w10_star3", graph_errors(STAR, "lineitem", 0.05, (lambda s, d: star_sketch(s, d, 20, 10), star_sketch_sql(20, 10), 20)))
-put("w10_chain3", graph_errors(CHAIN, "orders", 0.05, None))
-put("w11_star3_filtered", graph_errors(STAR, "lineitem", 0.05, (lambda s, d: star_sketch(s, d, 20, 10, True), star_sketch_sql(20, 10, True), 20), filters={"supplier": "s_nationkey < 13"}, cond="s_nationkey < 13"))
+put("w11_star3_filtered", limits(lambda x: graph_errors(STAR, "lineitem", [0.005], [0.005], ("part", f"p_size <= {x}"), ("part", "p_size", 1, x)), (2, 5, 10, 20, 35, 50)))
 
 
 # One pass for many filters, self-joins, heavy values, other keys

@@ -9,13 +9,17 @@ Frames of redraws are a few hundred rows and broadcast; the driver loops over no
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.hashing import PRIME, drawn, drawn_hash, threshold
-from ..operators.sketch import sign
 from ..operators.threshold import contribution, in_sample
 
+#: Atoms that one redraw of the hashes makes.
+BITS = 30
+
 
 def long_form(wide: DataFrame, spark: SparkSession, n: int, names: dict[str, float]) -> DataFrame:
     """p, trial, n for every redraw; where no row came through, n is 0."""
@@ -57,28 +61,35 @@ def threshold_trials(pairs: DataFrame, ks: dict[float, tuple[Column, Column]], n
     return long_form(wide, spark, n, limits)
 
 
-def sketch_trials(left: DataFrame, right: DataFrame, k: int, n: int, seed: int, filters: tuple[DataFrame | None, ...] = (None, None)) -> DataFrame:
-    """trial, s (sum over atoms of products) and k. left, right: v, x and, where there is a filter, y; a filter is a
-    frame of admissible values y. The estimate is s / k."""
-    spark = left.sparkSession
-    families = ["k0", *[f"y{i}" for i, f in enumerate(filters) if f is not None]]
-    # Redraw and atom are one running number.
-    redraws = drawn(spark, n * k, seed, families, "atom")
-
-    def side(df: DataFrame, i: int) -> DataFrame:
-        product = F.col("x") * sign("k0", F.col("v"))
-        if filters[i] is not None:
-            product = product * sign(f"y{i}", F.col("y"))
-        return df.crossJoin(F.broadcast(redraws)).groupBy("atom").agg(F.sum(product).alias(f"s{i}"))
-
-    out = side(left, 0).join(side(right, 1), "atom")
-    product = F.col("s0").cast("decimal(38,0)") * F.col("s1")
-    for i, f in enumerate(filters):
-        if f is not None:
-            range_ = f.crossJoin(F.broadcast(redraws)).groupBy("atom").agg(F.sum(sign(f"y{i}", F.col("y"))).alias(f"r{i}"))
-            out, product = out.join(range_, "atom"), product * F.col(f"r{i}")
-    each = out.select(F.floor(F.col("atom") / k).cast("long").alias("trial"), product.cast("decimal(38,0)").alias("s"))
-    return each.groupBy("trial").agg(F.sum("s").alias("n"))
+def sign_words(counts: DataFrame, redraws: DataFrame, values: dict[str, str], name: str) -> DataFrame:
+    """word, and an array of the sums of x times a sign, one sum for each of the word's atoms.
+
+    A sign is a bit of the bucket. Buckets of four values are independent and uniform, so their bits are as good as as many
+    hashes; where a row has several signed values, their buckets are combined bit by bit."""
+    dealt = counts.repartition(counts.sparkSession.sparkContext.defaultParallelism, *counts.columns)
+    h = reduce(lambda a, b: a.bitwiseXOR(b), [drawn_hash(f).bucket(F.col(c)) for f, c in values.items()])
+    met = dealt.crossJoin(F.broadcast(redraws)).select("word", "x", h.alias("h"))
+    ones = [F.sum(F.col("x") * F.shiftright("h", j).bitwiseAND(F.lit(1).cast("long"))).alias(f"b{j}") for j in range(BITS)]
+    sums = met.groupBy("word").agg(F.sum("x").alias("t"), *ones)
+    return sums.select("word", F.array(*[F.col("t") - 2 * F.col(f"b{j}") for j in range(BITS)]).alias(name))
+
+
+def sketch_trials(sides: list[tuple[DataFrame, dict[str, str]]], ks: dict[float, int], n: int, seed: int) -> DataFrame:
+    """p, k, trial and n, the sum of k atoms' products, for n redraws and each k; the estimate is n / k.
+
+    sides: frequency tables (x and signed values) with the family of each value's signs. A filter is a side, too: its
+    admissible values with x = 1. Of a trial's atoms, smaller sketches have the first ones."""
+    spark = sides[0][0].sparkSession
+    words = -(-max(ks.values()) // BITS)
+    redraws = drawn(spark, n * words, seed, sorted({f for _, v in sides for f in v}), "word")
+    tables = [sign_words(df, redraws, values, f"s{i}") for i, (df, values) in enumerate(sides)]
+    joined = reduce(lambda a, b: a.join(b, "word"), tables)
+    product = lambda j: reduce(lambda a, b: a * b, [F.get(f"s{i}", j).cast("decimal(38,0)") for i in range(len(sides))])
+    each = joined.select("word", F.posexplode(F.transform(F.sequence(F.lit(0), F.lit(BITS - 1)), product)).alias("bit", "product"))
+    each = each.select(F.floor(F.col("word") / words).cast("long").alias("trial"), (F.col("word") % words * BITS + F.col("bit")).alias("atom"), F.col("product").cast("decimal(38,0)").alias("product"))
+    wide = each.groupBy("trial").agg(*[F.sum(F.when(F.col("atom") < k, F.col("product"))).alias(f"n{i}") for i, k in enumerate(ks.values())])
+    cells = F.array(*[F.struct(F.lit(float(p)).alias("p"), F.lit(float(k)).alias("k"), F.col(f"n{i}").alias("n")) for i, (p, k) in enumerate(ks.items())])
+    return wide.select("trial", F.explode(cells).alias("cell")).select("cell.p", "cell.k", "trial", "cell.n")
 
 
 def spread(trials: DataFrame, factor: Column, *keys: str) -> DataFrame:
