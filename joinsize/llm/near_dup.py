@@ -33,6 +33,8 @@ from .components import components
 U = np.uint64
 #: Entries of a worker's memory of word hashes, after which it starts anew.
 KNOWN_WORDS = 150_000
+#: Pairs of one class that are confirmed in one task.
+PARTNERS = 256
 
 
 @dataclass(frozen=True)
@@ -146,10 +148,21 @@ def full_sets(classes: DataFrame, docs: DataFrame, rule: NearDup) -> DataFrame:
     return texts.select("doc_id", "text").mapInPandas(part, "class long, set array<long>").dropDuplicates(["class"])
 
 
+def with_sets(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """pairs (a, b, ...) with the sets of both, as and bs.
+
+    One class of a large group is a in many pairs, its partners are b in few. Such a class meets its partners in several
+    tasks, PARTNERS in each, with a copy of its set; what is dealt to them is known before sets are joined."""
+    pairs = settle(pairs)
+    busy = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / PARTNERS).cast("int").alias("parts")).where("parts > 1")
+    dealt = pairs.join(busy, "a", "left").withColumn("part", F.coalesce(F.pmod(F.xxhash64("b"), F.col("parts")), F.lit(0)).cast("int")).drop("parts")
+    copies = sets.join(busy, F.col("class") == F.col("a"), "left").select(F.col("class").alias("a"), F.col("set").alias("as"), F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1)).alias("part"))
+    return dealt.join(sets.withColumnsRenamed({"class": "b", "set": "bs"}), "b").join(copies, ["a", "part"]).drop("part")
+
+
 def confirmed(pairs: DataFrame, sets: DataFrame, rule: NearDup) -> DataFrame:
     """The pairs (a, b) of classes whose full sets are similar enough."""
-    # The least class of a large group is in many pairs, its partners in few: they meet at the partner first.
-    left = pairs.join(sets.withColumnsRenamed({"class": "b", "set": "bs"}), "b").join(sets.withColumnsRenamed({"class": "a", "set": "as"}), "a")
+    left = with_sets(pairs, sets)
     common = F.size(F.array_intersect("as", "bs"))
     return left.withColumn("common", common).where(100 * F.col("common") >= rule.percent * (F.size("as") + F.size("bs") - F.col("common"))).select("a", "b")
 
@@ -172,8 +185,7 @@ def across(members: DataFrame, sets: DataFrame, rule: NearDup) -> DataFrame:
     their own way, so few of them meet. A component that most of a difference's members are in is joined from one side
     only, so its members don't meet each other."""
     p, q = rule.percent, 100 + rule.percent
-    both = members.join(sets.withColumnsRenamed({"class": "b", "set": "bs"}), "b").join(sets.withColumnsRenamed({"class": "a", "set": "as"}), "a")
-    d = both.select("a", "b", "label", "linked", F.size("bs").alias("n"), F.concat(F.array_except("bs", "as"), F.array_except("as", "bs")).alias("diff")).withColumn("d", F.size("diff"))
+    d = with_sets(members, sets).select("a", "b", "label", "linked", F.size("bs").alias("n"), F.concat(F.array_except("bs", "as"), F.array_except("as", "bs")).alias("diff")).withColumn("d", F.size("diff"))
     each = settle(d.select("a", "b", "label", "linked", "n", "d", F.explode("diff").alias("shingle")))
     spread = each.groupBy("a", "shingle").agg(F.count(F.lit(1)).alias("df"), (F.min("label") < F.max("label")).alias("mixed")).where("df > 1")
     # Differences that only one member has come first and meet nothing: their number is all that is needed.
