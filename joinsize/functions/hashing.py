@@ -54,16 +54,53 @@ class PolyHash:
 
 @dataclass(frozen=True)
 class SeededHash:
-    """A number seeded by the value: 53 bits of a 64-bit hash, for any type and any number of columns."""
+    """A number seeded by the value: 53 bits of a 64-bit hash, for any type and any number of columns.
+
+    kind: the type that values are brought to first, so that equal values of several types share a bucket."""
 
     seed: int
     space: int = 1 << 53
+    kind: str | None = None
 
     def bucket(self, *values: Column) -> Column:
-        return F.shiftrightunsigned(F.xxhash64(F.lit(self.seed), *values), 11)
+        same = [v.cast(self.kind) for v in values] if self.kind else values
+        return F.shiftrightunsigned(F.xxhash64(F.lit(self.seed), *same), 11)
+
+
+@dataclass(frozen=True)
+class FoldedHash:
+    """An arithmetic hash over the folded form of a key of any type. Rows are joined by the key itself: keys that share a
+    bucket are in or out together, and nothing else."""
+
+    hash: PolyHash
+    space: int = PRIME
+
+    def bucket(self, value: Column) -> Column:
+        return self.hash.bucket(fold_key(value))
+
+
+Hash = AffineHash | PolyHash | SeededHash | FoldedHash
+
+INTEGRAL = ("tinyint", "smallint", "int", "bigint")
+
+
+class HashDomainError(ValueError):
+    """A hash was asked for that doesn't tell all values of a type apart."""
+
 
+def choose_hash(kind: str, seed: int, family: str, name: str = "seeded") -> Hash:
+    """The hash of a family for keys of a type (as in df.dtypes).
 
-Hash = AffineHash | PolyHash | SeededHash
+    seeded: for all types; whole numbers of any width share buckets, all else is hashed as text. poly: the arithmetic
+    family, for whole numbers of at most 32 bits; wider ones would meet again modulo its prime, so it refuses them."""
+    if name == "poly":
+        if kind not in INTEGRAL[:3]:
+            raise HashDomainError(f"keys of type {kind} don't fit the arithmetic hash: use seeded")
+        return draw_hash(seed, family)
+    if name != "seeded":
+        raise HashDomainError(f"there is no hash {name}")
+    own = int(hashlib.md5(f"{seed}:{family}".encode()).hexdigest()[:15], 16)
+    return SeededHash(own, kind="bigint" if kind in INTEGRAL else "string")
 
 
 def threshold(p: float, space: int) -> int:

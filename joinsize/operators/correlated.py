@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..functions.hashing import Hash, included, threshold
 from ..plans.graph import JoinGraph, class_probabilities, inclusion_probability
-from .exact import COUNT, counted, join_size, multiply, one_row_per_class
+from .exact import COUNT, counted, join_size, multiply, one_row_per_class, total
 
 
 def inclusion_condition(columns: dict[str, list[str]], p: float, hashes: dict[str, Hash]) -> Column:
@@ -48,14 +48,42 @@ def estimate_correlated(graph: JoinGraph, samples: dict[str, DataFrame], p: dict
     return scaled(n, inclusion_probability(graph, p), *[c for g in (group_by or {}).values() for c in g])
 
 
-def estimate_residual(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str, float], residual: Column, filters: dict[str, Column | str] | None = None) -> DataFrame:
-    """With a condition across tables: the samples are joined row by row, on the classes and then the condition."""
-    filters = filters or {}
+def estimate_filters(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str, float], filters: dict[str, dict[str, str]]) -> DataFrame:
+    """late, sample_join, p_inc and estimate for several sets of filters at once, by their names.
+
+    Each sample is read once: its rows are counted by class values under every set of filters, and one join multiplies."""
+    names, rows = list(filters), None
+    for i, t in enumerate(graph.tables):
+        columns = graph.columns(t)
+        counts = [F.count_if(F.expr(filters[f].get(t, "true"))).cast(COUNT).alias(f"__n{i}_{j}") for j, f in enumerate(names)]
+        part = one_row_per_class(samples[t], columns).groupBy(*columns).agg(*counts)
+        rows = part if rows is None else rows.join(part, [k for k in columns if k in rows.columns])
+    product = lambda j: F.sum(reduce(lambda a, b: a * b, [F.col(f"__n{i}_{j}") for i in range(len(graph.tables))]).cast(COUNT))
+    wide = rows.agg(*[product(j).alias(f"n{j}") for j in range(len(names))])
+    each = wide.select(F.explode(F.array(*[F.struct(F.lit(f).alias("late"), F.col(f"n{j}").alias("n")) for j, f in enumerate(names)])).alias("x")).select("x.late", "x.n")
+    return scaled(each, inclusion_probability(graph, p), "late")
+
+
+def estimate_residual(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str, float], residual: Column, filters: dict[str, Column | str] | None = None, operands: dict[str, tuple[str, ...]] | None = None, salts: int = 16) -> DataFrame:
+    """With a condition across tables: the samples are joined on the classes and then the condition.
+
+    operands: the columns of each table that the condition reads (all by default). Rows that agree on these and on the
+    classes are one row with a count, and a key's rows are dealt to `salts` tasks, each with a copy of its partners."""
+    filters, operands = filters or {}, operands or {}
     rows = None
-    for t in graph.tables:
-        part = one_row_per_class(samples[t].where(filters[t]) if t in filters else samples[t], graph.columns(t))
-        rows = part if rows is None else rows.join(part, [k for k in graph.columns(t) if k in rows.columns])
-    return scaled(rows.where(residual).agg(F.count(F.lit(1)).alias("n")), inclusion_probability(graph, p))
+    for i, t in enumerate(graph.tables):
+        columns = graph.columns(t)
+        part = one_row_per_class(samples[t].where(filters[t]) if t in filters else samples[t], columns)
+        read = operands.get(t, tuple(c for c in samples[t].columns if c not in columns))
+        part = part.groupBy(*columns, *read).agg(F.count(F.lit(1)).cast(COUNT).alias(f"__n{i}"))
+        if rows is None:
+            rows = part
+        else:
+            shared = [k for k in columns if k in rows.columns]
+            dealt = rows.withColumn("__salt", F.pmod(F.xxhash64(*[c for c in rows.columns if c not in shared]), F.lit(salts)).cast("int"))
+            rows = dealt.join(part.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))), [*shared, "__salt"]).drop("__salt")
+    n = reduce(lambda a, b: a * b, [F.col(f"__n{i}") for i in range(len(graph.tables))])
+    return scaled(rows.where(residual).agg(F.sum(n.cast(COUNT)).alias("n")), inclusion_probability(graph, p))
 
 
 def estimate_sum(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str, float], table: str, measure: Column, filters: dict[str, Column | str] | None = None) -> DataFrame:
@@ -88,7 +116,7 @@ def squared_groups(vectors: DataFrame, classes: list[str]) -> DataFrame:
     """For each set of classes (bit k set: class k is in it), the sum of squared join counts grouped by the set."""
     mask = sum((1 - F.grouping(F.col(k))).cast("int") * (1 << i) for i, k in enumerate(classes))
     groups = vectors.cube(*classes).agg(F.sum("n").alias("n"), mask.alias("members"))
-    return groups.groupBy("members").agg(F.sum((F.col("n") * F.col("n")).cast(COUNT)).cast("double").alias("squares"))
+    return groups.groupBy("members").agg(total(F.col("n"), F.col("n")).alias("squares"))
 
 
 def var_correlated_n(graph: JoinGraph, tables: dict[str, DataFrame], p: dict[str, float], form: str = "corrected", filters: dict[str, Column | str] | None = None) -> DataFrame:
@@ -112,8 +140,11 @@ def var_correlated_n(graph: JoinGraph, tables: dict[str, DataFrame], p: dict[str
 
 def plug_in_variance(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str, float], filters: dict[str, Column | str] | None = None) -> DataFrame:
     """An unbiased estimate of that variance from the samples alone, 0 at least; and how many key vectors it saw."""
-    classes, q = graph.class_names(), class_probabilities(graph, p)
-    vectors = key_vectors(graph, samples, filters)
+    return variance_of(key_vectors(graph, samples, filters), graph.class_names(), class_probabilities(graph, p))
+
+
+def variance_of(vectors: DataFrame, classes: list[str], q: dict[str, float]) -> DataFrame:
+    """variance and vectors, from sampled rows counted by key vector."""
     squares = squared_groups(vectors, classes)
     n_sets = 1 << len(classes)
     weight = F.lit(0.0)

@@ -5,6 +5,8 @@ graph, with classes summed out as soon as no other table has them. A key with a
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -13,6 +15,15 @@ from ..plans.graph import GraphError, JoinGraph
 COUNT = "decimal(38,0)"
 
 
+def total(*factors: Column) -> Column:
+    """Sum of products of whole numbers, as a double: from exact decimals where all of them, and their sum, have at most
+    38 digits, else from doubles. 0 over no rows."""
+    exact = reduce(F.try_multiply, [f.cast(COUNT) for f in factors])
+    rough = reduce(lambda a, b: a * b, [f.cast("double") for f in factors])
+    whole = F.when(F.count_if(exact.isNull() & rough.isNotNull()) == 0, F.try_sum(exact))
+    return F.coalesce(whole.cast("double"), F.sum(rough), F.lit(0.0))
+
+
 def key_frequencies(df: DataFrame, key: Column | str, cond: Column | None = None, name: str = "f") -> DataFrame:
     """v, f (rows with the key) and f_c (those that pass cond); null keys join nothing and are left out."""
     key = F.col(key) if isinstance(key, str) else key

@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.graph import JoinGraph, inclusion_probability
-from .exact import COUNT, join_size
+from .exact import COUNT, join_size, total
 
 
 class FilteredSpaceSaving:
@@ -83,6 +83,50 @@ def fss_summary(df: DataFrame, key: str, m: int = 1000, cells: int = 8192) -> Da
     return df.select(F.col(key).alias("v")).where("v is not null").mapInPandas(part, f"v {kind}, est long, err long, floor long")
 
 
+def sample_and_summary(df: DataFrame, key: str, hit: Column, m: int = 1000, cells: int = 8192, keep: tuple[str, ...] = ()) -> DataFrame:
+    """A sample and the summaries of frequent values from one pass over a table, as one frame to be written once.
+
+    hit: the sample's inclusion test. Rows of the sample have part 'sample' and the columns key and keep; those of a
+    partition's summary have part 'summary', the value in key, est, err and floor. `split` takes them apart."""
+    kept = df.select(key, *keep)
+    fields = ", ".join(f"`{n}` {kind}" for n, kind in kept.dtypes)
+    whole = [n for n, x in kept.dtypes if x in ("bigint", "int", "smallint", "tinyint")]
+
+    def part(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        s = FilteredSpaceSaving(m, cells)
+        for batch in batches:
+            known = batch[batch[key].notna()]
+            for v, n in known[key].value_counts(sort=False).items():
+                s.add(int(v) if key in whole else v, int(n))
+            rows = known[known["__hit"]].drop(columns="__hit")
+            # Whole numbers beside nulls come as floats.
+            yield rows.astype({n: "Int64" for n in whole}).assign(part="sample", est=pd.array([None] * len(rows), dtype="Int64"), err=pd.array([None] * len(rows), dtype="Int64"), floor=pd.array([None] * len(rows), dtype="Int64"))
+        out = pd.DataFrame([(*r, s.floor) for r in s.rows()] + [(None, s.floor, 0, s.floor)], columns=[key, "est", "err", "floor"])
+        out = out.assign(part="summary", **{n: pd.Series([None] * len(out), dtype=object) for n in keep})
+        yield out.astype({n: "Int64" for n in whole})
+
+    names = [*kept.columns, "part", "est", "err", "floor"]
+    ordered = lambda batches: (b[names] for b in part(batches))
+    return df.select(*kept.columns, hit.alias("__hit")).mapInPandas(ordered, f"{fields}, part string, est long, err long, floor long")
+
+
+def split(both: DataFrame, key: str, m: int = 1000) -> tuple[DataFrame, DataFrame]:
+    """The sample and the merged list (v, est, err) of what `sample_and_summary` made, once written and read again."""
+    listed = both.where("part = 'summary'").select(F.col(key).alias("v"), "est", "err", "floor")
+    return both.where("part = 'sample'").drop("part", "est", "err", "floor"), fss_merge(listed, m)
+
+
+def estimate_one_pass(graph: JoinGraph, samples: dict[str, DataFrame], lists: dict[str, DataFrame], p: dict[str, float], tau: float = 0.1) -> DataFrame:
+    """heavy_values, heavy, light, estimate and the interval lo, hi that the lists' errors leave: what is counted too much
+    is at most the products of the counts less the products of what is certain of them."""
+    a, b = graph.tables
+    heavy = frequent_values(lists[a], lists[b], tau)
+    over = (F.col("est1") * F.col("est2") - (F.col("est1") - F.col("err1")) * (F.col("est2") - F.col("err2"))).cast(COUNT)
+    about = heavy.agg(F.count(F.lit(1)).alias("heavy_values"), F.coalesce(F.sum(over), F.lit(0)).cast("double").alias("overshoot"))
+    both = estimate_hybrid(graph, samples, p, heavy).crossJoin(F.broadcast(about))
+    return both.select("heavy_values", "heavy", "light", "estimate", (F.col("estimate") - F.col("overshoot")).alias("lo"), F.col("estimate").alias("hi"))
+
+
 def fss_merge(summaries: DataFrame, m: int = 1000) -> DataFrame:
     """The m largest of all partitions: v, est, err. What is carried is partitions times m rows, whatever was counted."""
     floors = summaries.where("v is null").agg(F.coalesce(F.sum("est"), F.lit(0)).alias("floors"))
@@ -120,8 +164,8 @@ def frequent_values(l1: DataFrame, l2: DataFrame, tau: float) -> DataFrame:
 
 
 def without(sample: DataFrame, column: str, heavy: DataFrame) -> DataFrame:
-    """Rows of values that aren't in the list, which is of bounded length."""
-    return sample.join(F.broadcast(heavy.select(F.col("v").alias("__v"))), F.col(column) == F.col("__v"), "left_anti")
+    """Rows of values that aren't in the list. Whether the list is broadcast is left to its size when it runs."""
+    return sample.join(heavy.select(F.col("v").alias("__v")), F.col(column) == F.col("__v"), "left_anti")
 
 
 def light_estimate(graph: JoinGraph, samples: dict[str, DataFrame], heavy: DataFrame, filters=None) -> DataFrame:
@@ -138,7 +182,7 @@ def estimate_hybrid(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str
 
 def estimate_hybrid_filtered(graph: JoinGraph, samples: dict[str, DataFrame], p: dict[str, float], heavy: DataFrame, bernoulli: dict[str, DataFrame], b: dict[str, float], filters: dict[str, Column | str]) -> DataFrame:
     """With filters, which a list of counts can't answer: heavy values come from Bernoulli samples of the same pass."""
-    listed = F.broadcast(heavy.select(F.col("v").alias("__v")))
+    listed = heavy.select(F.col("v").alias("__v"))
     only = {t: bernoulli[t].join(listed, F.col(graph.columns(t)["k0"][0]) == F.col("__v"), "left_semi") for t in graph.tables}
     scale = 1.0
     for x in b.values():
@@ -152,6 +196,6 @@ def hybrid_error(heavy: DataFrame, pairs: DataFrame, p: float) -> DataFrame:
     """overshoot, how far the listed products may be above the truth, and the variance left in the light values."""
     over = F.col("est1") * F.col("est2") - (F.col("est1") - F.col("err1")) * (F.col("est2") - F.col("err2"))
     bias = heavy.agg(F.coalesce(F.sum(over), F.lit(0)).cast("long").alias("overshoot"))
-    light = pairs.join(F.broadcast(heavy.select("v")), "v", "left_anti")
-    square = F.sum((F.col("f1") * F.col("f1") * F.col("f2") * F.col("f2")).cast(COUNT))
-    return light.agg(((1 / p - 1) * F.coalesce(square, F.lit(0)).cast("double")).alias("variance")).crossJoin(F.broadcast(bias))
+    light = pairs.join(heavy.select("v"), "v", "left_anti")
+    square = total(F.col("f1"), F.col("f1"), F.col("f2"), F.col("f2"))
+    return light.agg(((1 / p - 1) * square).alias("variance")).crossJoin(F.broadcast(bias))

@@ -7,13 +7,13 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.hashing import PRIME, draw_hash, drawn, drawn_hash
+from ..functions.hashing import PRIME, FoldedHash, draw_hash, drawn, drawn_hash
 from ..operators import correlated, exact, sketch
 from . import oracle as o
 from ..operators.threshold import thresholds
 from . import report, trials
 from . import variance as var
-from .graph import class_probabilities, inclusion_probability, plan_probabilities
+from .graph import JoinGraph, class_probabilities, inclusion_probability, plan_probabilities
 from .q_sampling import CHAIN, HOT_SQL, LINE_SQL, STAR, TWO, H, M, hot_orders, join_sql, line_key, sample_sql, samples, t
 from .workloads import dedupe_keys, pad_unmatched_keys, replicate_rows
 
@@ -479,8 +479,6 @@ def w15_heavy(spark, d):
 
 def generic(graph_edge, p, filters, names, where):
     """A correlated estimate on other tables, with the true size beside it."""
-    from .graph import JoinGraph
-
     g = JoinGraph.of(graph_edge)
     a, b = g.tables
     probs = {a: p, b: p}
@@ -504,15 +502,12 @@ _host = "regexp_extract(url, '://([^/:?#]+)', 1)"
 _hkey = f"cast(('0x' || substr(md5({_host}), 1, 7)) as bigint)"
 
 
-@twin(f"with p as (select {_hkey} k from pages), s as (select k, count(*) c from p group by k) select cast(sum(c * c) filter ({o.kept('k', H['k0'], 0.5)}) as bigint) sample_join, cast(sum(c * c) filter ({o.kept('k', H['k0'], 0.5)}) as double) / {N(0.5)} estimate, cast(sum(c * c) as bigint) join_size from s")
+@twin(f"with p as (select {_host} host, {_hkey} k from pages), s as (select host, k, count(*) c from p group by all) select cast(sum(c * c) filter ({o.kept('k', H['k0'], 0.5)}) as bigint) sample_join, cast(sum(c * c) filter ({o.kept('k', H['k0'], 0.5)}) as double) / {N(0.5)} estimate, cast(sum(c * c) as bigint) join_size from s")
 def w16_page_hosts(spark, d):
-    """A text key: pages of the same host, the key folded to a number."""
-    from ..functions.hashing import fold_key
-    from .graph import JoinGraph
-
-    g = JoinGraph.of("x.k = y.k")
-    pages = t(spark, d, "pages").select(fold_key(F.regexp_extract("url", "://([^/:?#]+)", 1)).alias("k"))
-    s = correlated.correlated_sample(pages, g, "x", 0.5, H)
+    """A text key, joined by its own value: pages of the same host. Only inclusion goes by the folded key."""
+    g, h = JoinGraph.of("x.host = y.host"), {"k0": FoldedHash(H["k0"])}
+    pages = t(spark, d, "pages").select(F.regexp_extract("url", "://([^/:?#]+)", 1).alias("host"))
+    s = correlated.correlated_sample(pages, g, "x", 0.5, h)
     est = correlated.estimate_correlated(g, {"x": s, "y": s}, {"x": 0.5, "y": 0.5}).select("sample_join", "estimate")
     return est.crossJoin(F.broadcast(exact.exact_join_size(g, {"x": pages, "y": pages})))
 

@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions.hashing import PRIME, AffineHash, RangeSummableSigns, SeededHash, SignFamily, draw_hash, draw_hashes, fold_key
+from ..functions.hashing import PRIME, AffineHash, RangeSummableSigns, SeededHash, SignFamily, draw_hash, draw_hashes, fold_key, included
 from ..operators import bernoulli, correlated, exact, heavy, threshold
+from ..streaming.streams import shared_folder
 from . import oracle as o
 from . import variance as var
+from .advice import recommend
 from .graph import JoinGraph, class_probabilities, inclusion_probability, plan_probabilities, probability_from_size, sampling_waste
 from .workloads import plant_hot_key
 
@@ -292,17 +296,13 @@ LATE = {
 
 @twin(" union all ".join(f"select '{k}' late, sample_join, p_inc, estimate from ({corr_sql(TWO, P2, f'({a}) and ({b})')})" for k, (a, b) in LATE.items()))
 def corr_join_filtered(spark, d):
-    s = samples(spark, d, TWO, P2)
-    out = None
-    for k, (a, b) in LATE.items():
-        one = correlated.estimate_correlated(TWO, s, P2, {"orders": a, "customer": b}).select(F.lit(k).alias("late"), "*")
-        out = one if out is None else out.unionByName(one)
-    return out
+    """Four sets of filters from one pair of samples, each read once."""
+    return correlated.estimate_filters(TWO, samples(spark, d, TWO, P2), P2, {k: {"orders": a, "customer": b} for k, (a, b) in LATE.items()})
 
 
 @twin(corr_sql(TWO, P2, "o_totalprice < c_acctbal * 20"))
 def corr_join_theta(spark, d):
-    return correlated.estimate_residual(TWO, samples(spark, d, TWO, P2), P2, F.col("o_totalprice") < F.col("c_acctbal") * 20)
+    return correlated.estimate_residual(TWO, samples(spark, d, TWO, P2), P2, F.col("o_totalprice") < F.col("c_acctbal") * 20, operands={"orders": ("o_totalprice",), "customer": ("c_acctbal",)})
 
 
 @twin(" union all ".join(f"select {o.number(p)} p, sample_join, estimate from ({corr_sql(TWO, {'orders': p, 'customer': p})})" for p in (0.2, 0.1, 0.05)))
@@ -558,12 +558,47 @@ _heavy = f"(select x.v, x.f est1, y.f est2 from (select v, f from ({o.freq(HOT_S
 _light = f"(select count(*) n from (select * from {HOT_SQL} where {o.kept('o_custkey', H['k0'], 0.2)}) x join {sample_sql(TWO, 'customer', P2)} y on x.o_custkey = y.c_custkey where x.o_custkey not in (select v from {_heavy})"
 
 
-@twin(None)
+@twin("select cast(40 as bigint) listed, cast(0 as bigint) violated, cast(0 as bigint) missed")
 def fss_bounds(spark, d):
-    """Summaries beside true counts: est - err <= f <= est."""
-    found = heavy.summarise(hot_orders(spark, d).repartition(4, "o_orderkey"), "o_custkey", 100, 512)
+    """Summaries beside true counts: values listed, those without est - err <= f <= est, and those that are not listed
+    though they occur more often than the least listed count."""
+    found = heavy.summarise(hot_orders(spark, d).repartition(4, "o_orderkey"), "o_custkey", 40, 512)
     true = exact.key_frequencies(hot_orders(spark, d), "o_custkey").select("v", "f")
-    return found.join(true, "v").select("v", "est", "err", "f", ((F.col("est") - F.col("err") <= F.col("f")) & (F.col("f") <= F.col("est"))).alias("holds"))
+    least = found.agg(F.min("est").alias("least"))
+    both = true.join(found, "v", "left").crossJoin(F.broadcast(least))
+    holds = (F.col("est") - F.col("err") <= F.col("f")) & (F.col("f") <= F.col("est"))
+    return both.agg(F.count("est").alias("listed"), F.count_if(F.col("est").isNotNull() & ~holds).alias("violated"), F.count_if(F.col("est").isNull() & (F.col("f") > F.col("least"))).alias("missed"))
+
+
+@twin(None)
+def corr_heavy_one_pass(spark, d):
+    """Sample and frequent values from one pass: orders under high skew joined with themselves, the interval that the
+    lists' errors leave, and the true size."""
+    g, p = JoinGraph.of("x.o_custkey = y.o_custkey"), {"x": 0.2, "y": 0.2}
+    path = f"{shared_folder(spark).rstrip('/')}/{uuid.uuid4().hex}"
+    skewed = hot_orders(spark, d).repartition(4, "o_orderkey")
+    heavy.sample_and_summary(skewed, "o_custkey", included(H["k0"], F.col("o_custkey"), 0.2), 200, 1024, ("o_orderkey",)).write.parquet(path)
+    sample, listed = heavy.split(spark.read.parquet(path), "o_custkey", 200)
+    found = heavy.estimate_one_pass(g, {"x": sample, "y": sample}, {"x": listed, "y": listed}, p, 0.5)
+    true = exact.exact_join_size(g, {"x": hot_orders(spark, d), "y": hot_orders(spark, d)})
+    return found.crossJoin(F.broadcast(true))
+
+
+def _recommended():
+    w = lambda p: f"1 / {N(p)} - 1"
+    rows = []
+    for p in (0.001, 0.01, 0.1):
+        k = o.budget(p, ["n1", "n2"])
+        for m, v in (("bern", f"({w(p)}) * ({w(p)}) * j + ({w(p)}) * e + ({w(p)}) * d"), ("corr", f"({w(p)}) * c"), ("sign", f"(a * b + j * j - 2 * c) / {k}")):
+            rows.append(f"select {N(p)} p, '{m}' as \"method\", sqrt(greatest(0, {v})) / j relative_error from m")
+    return f"with m as materialized (select {o.MOMENTS} from ({o.pairs('full join')})), r as ({' union all '.join(rows)}) select p, \"method\", round(relative_error, 6) relative_error, row_number() over (partition by p order by relative_error, \"method\") = 1 recommended from r"
+
+
+@twin(_recommended())
+def recommend_method(spark, d):
+    """Which method has the smallest predicted error for a budget, without filters."""
+    f1, f2 = (exact.key_frequencies(t(spark, d, n), c) for n, c in (("orders", "o_custkey"), ("customer", "c_custkey")))
+    return recommend(exact.pair_frequencies(f1, f2, "full"), [0.001, 0.01, 0.1])
 
 
 @twin(f"select v, est1, cast(0 as bigint) err1, est2, cast(0 as bigint) err2 from {_heavy}")

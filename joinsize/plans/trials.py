@@ -15,6 +15,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.hashing import PRIME, drawn, drawn_hash, threshold
+from ..operators.exact import total
 from ..operators.threshold import contribution, in_sample
 
 #: Atoms that one redraw of the hashes makes.
@@ -93,9 +94,9 @@ def sketch_trials(sides: list[tuple[DataFrame, dict[str, str]]], ks: dict[float,
 
 
 def spread(trials: DataFrame, factor: Column, *keys: str) -> DataFrame:
-    """trials, mean and sd of the estimates n / factor, from exact sums."""
-    n = F.col("n").cast("decimal(38,0)")
-    sums = trials.groupBy(*keys).agg(F.count(F.lit(1)).alias("trials"), F.sum(n).cast("double").alias("s1"), F.sum((n * n).cast("decimal(38,0)")).cast("double").alias("s2"))
+    """trials, mean and sd of the estimates n / factor, from exact sums while they fit."""
+    n = F.col("n")
+    sums = trials.groupBy(*keys).agg(F.count(F.lit(1)).alias("trials"), total(n).alias("s1"), total(n, n).alias("s2"))
     mean = F.col("s1") / F.col("trials")
     sd = F.sqrt(F.greatest(F.lit(0.0), F.col("s2") / F.col("trials") - mean * mean))
     return sums.select(*keys, "trials", (mean / factor).alias("mean"), (sd / factor).alias("sd"))

@@ -1,7 +1,7 @@
 """Closed forms of the estimators' variances, from frequency tables.
 
 Each comes as corrected (what the estimator really has) and, where they differ, as_printed. Sums over frequencies are
-exact decimals; they become doubles in the last step."""
+exact decimals that become doubles in the last step, or doubles where they have more than 38 digits (`total`)."""
 
 from __future__ import annotations
 
@@ -10,21 +10,17 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..operators.exact import COUNT, counted
+from ..operators.exact import COUNT, counted, total
 from ..operators.threshold import ftc_probability
 from .graph import JoinGraph
 
 
-def total(expr: Column) -> Column:
-    return F.coalesce(F.sum(expr.cast(COUNT)), F.lit(0)).cast("double")
-
-
 def moments(pairs: DataFrame, f1: str = "f1", f2: str = "f2") -> DataFrame:
     """One row of sums over values: j (f1 f2), a (f1^2), b (f2^2), c (f1^2 f2^2), d (f1^2 f2), e (f1 f2^2), n1, n2."""
-    x, y = (F.col(n).cast(COUNT) for n in (f1, f2))
+    x, y = F.col(f1), F.col(f2)
     return pairs.agg(
-        total(x * y).alias("j"), total(x * x).alias("a"), total(y * y).alias("b"), total(x * x * y * y).alias("c"),
-        total(x * x * y).alias("d"), total(x * y * y).alias("e"), total(x).alias("n1"), total(y).alias("n2"),
+        total(x, y).alias("j"), total(x, x).alias("a"), total(y, y).alias("b"), total(x, x, y, y).alias("c"),
+        total(x, x, y).alias("d"), total(x, y, y).alias("e"), total(x).alias("n1"), total(y).alias("n2"),
     )
 
 
@@ -77,12 +73,12 @@ def var_ftc(pairs: DataFrame, k1: int, k2: int, f1c: str = "f1", f2c: str = "f2"
     """Variance of the coordinated threshold sample. approx: 'unique' for f2 = 1, 'probabilistic' if no value is sure."""
     x, y = F.col(f1c), F.col(f2c)
     if approx == "unique":
-        return pairs.agg(((k2 - 1) * total(x * x)).alias("variance"))
+        return pairs.agg(((k2 - 1) * total(x, x)).alias("variance"))
     if approx == "probabilistic":
         ratio = F.greatest(k1 / F.col("f1"), k2 / F.col("f2"))
     else:
         ratio = 1 / F.least(ftc_probability(F.col("f1"), F.lit(k1)), ftc_probability(F.col("f2"), F.lit(k2)))
-    return pairs.agg(F.coalesce(F.sum((ratio - 1) * x * x * y * y), F.lit(0.0)).alias("variance"))
+    return pairs.agg(F.coalesce(F.sum((ratio - 1) * x.cast("double") * x * y * y), F.lit(0.0)).alias("variance"))
 
 
 def var_bernoulli_n(graph: JoinGraph, tables: dict[str, DataFrame], p: dict[str, float], filters: dict | None = None) -> DataFrame:
@@ -99,12 +95,12 @@ def var_bernoulli_n(graph: JoinGraph, tables: dict[str, DataFrame], p: dict[str,
         inside = [i for i in range(len(names)) if members >> i & 1]
         keys = [k for k in graph.class_names() if any(k in graph.columns(names[i]) for i in inside)]
         rest = reduce(lambda x, y: x * y, [F.col(f"n{i}") for i in range(len(names)) if i not in inside], F.lit(1).cast(COUNT))
-        combos = reduce(lambda x, y: x * y, [F.col(f"n{i}") for i in inside])
+        combos = [F.col(f"n{i}") for i in inside]
         weight = 1.0
         for i in inside:
             weight *= 1 / p[names[i]] - 1
         groups = rows.groupBy(*keys, *[f"n{i}" for i in inside]).agg(F.sum(rest.cast(COUNT)).alias("g"))
-        one = groups.agg((weight * total((combos * F.col("g")).cast(COUNT) * F.col("g"))).alias("v"))
+        one = groups.agg((weight * total(*combos, F.col("g"), F.col("g"))).alias("v"))
         out = one if out is None else out.unionByName(one)
     return out.agg(F.sum("v").alias("variance"))
 
@@ -125,13 +121,13 @@ def sketch_parts(joint: DataFrame, admissible: DataFrame | None) -> DataFrame:
 def var_sketch_filtered(side1: DataFrame, side2: DataFrame, size: DataFrame, k: int = 1) -> DataFrame:
     """variance (exact) and safe_bound of the filtered sketch estimate. size: one row, n, the filtered join's size."""
     sq = F.col("w") * (F.col("x").cast(COUNT) * F.col("x"))
-    trace = lambda s, n: s.agg(F.coalesce(F.sum(sq), F.lit(0)).cast("double").alias(n))
+    trace = lambda s, n: s.agg(total(F.col("w"), F.col("x"), F.col("x")).alias(n))
     per_key = lambda s, n: s.groupBy("v").agg(F.sum(sq).alias(n))
-    diagonal = per_key(side1, "m1").join(per_key(side2, "m2"), "v").agg(F.coalesce(F.sum((F.col("m1") * F.col("m2")).cast(COUNT)), F.lit(0)).cast("double").alias("dd"))
+    diagonal = per_key(side1, "m1").join(per_key(side2, "m2"), "v").agg(total(F.col("m1"), F.col("m2")).alias("dd"))
     left = side1.select(F.col("tag").alias("t1"), F.col("w").alias("w1"), "v", F.col("y").alias("y1"), F.col("x").alias("x1"))
     right = side2.select(F.col("tag").alias("t2"), F.col("w").alias("w2"), "v", F.col("y").alias("y2"), F.col("x").alias("x2"))
     cross = left.join(right, "v").groupBy("t1", "t2", "w1", "w2", "y1", "y2").agg(F.sum((F.col("x1").cast(COUNT) * F.col("x2")).cast(COUNT)).alias("g"))
-    inner = cross.agg(F.coalesce(F.sum((F.col("w1") * F.col("w2") * F.col("g") * F.col("g")).cast(COUNT)), F.lit(0)).cast("double").alias("ii"))
+    inner = cross.agg(total(F.col("w1"), F.col("w2"), F.col("g"), F.col("g")).alias("ii"))
     one = trace(side1, "t1")
     for part in (trace(side2, "t2"), diagonal, inner, size.select(F.coalesce("n", F.lit(0)).cast("double").alias("jj"))):
         one = one.crossJoin(F.broadcast(part))
@@ -143,12 +139,12 @@ def var_sketch_filtered(side1: DataFrame, side2: DataFrame, size: DataFrame, k:
 def printed_side(joint: DataFrame, admissible: DataFrame | None, name: str) -> DataFrame:
     """A side of the printed bound: |R| times the squared joint counts, plus the squared filtered counts; without a
     filter, the squared frequencies."""
-    square = lambda n: F.col(n).cast(COUNT) * F.col(n)
+    square = lambda n: total(F.col(n), F.col(n))
     if admissible is None:
-        return joint.groupBy("v").agg(F.sum("x").alias("x")).agg(total(square("x")).alias(name))
+        return joint.groupBy("v").agg(F.sum("x").alias("x")).agg(square("x").alias(name))
     size = admissible.agg(F.count(F.lit(1)).cast("double").alias("r"))
-    own = joint.agg(total(square("x")).alias("s"))
-    passed = joint.join(admissible, "y", "left_semi").groupBy("v").agg(F.sum("x").alias("x")).agg(total(square("x")).alias("q"))
+    own = joint.agg(square("x").alias("s"))
+    passed = joint.join(admissible, "y", "left_semi").groupBy("v").agg(F.sum("x").alias("x")).agg(square("x").alias("q"))
     return own.crossJoin(F.broadcast(size)).crossJoin(F.broadcast(passed)).select((F.col("r") * F.col("s") + F.col("q")).alias(name))
 
 

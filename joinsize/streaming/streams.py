@@ -5,6 +5,11 @@ that comes twice replaces itself. Thresholds on frequencies are refused: a strea
 
 from __future__ import annotations
 
+import atexit
+import re
+import shutil
+import tempfile
+import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -16,6 +21,24 @@ from ..operators import correlated, exact, heavy, sketch
 from ..plans.graph import JoinGraph
 
 
+#: Folders of our own for local sessions without a shared one; they go when Python ends.
+_OWN: dict[str, str] = {}
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that driver and executors share: spark.checkpoint.dir, or on a local master one of this machine."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if folder:
+        return folder
+    if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+    app = spark.sparkContext.applicationId
+    if app not in _OWN:
+        _OWN[app] = tempfile.mkdtemp(prefix="joinsize-")
+        atexit.register(shutil.rmtree, _OWN[app], ignore_errors=True)
+    return _OWN[app]
+
+
 def file_stream(spark: SparkSession, path: str, files_per_batch: int = 1) -> DataFrame:
     """A table of parquet files as a stream."""
     at = path if not path.endswith(".parquet") else path
@@ -119,11 +142,8 @@ def frequent_values_by_shard(stream: DataFrame, key: str, shards: int = 8, m: in
 
 def stream_estimate(spark: SparkSession, path: str, customer: DataFrame, p: float, hashes: dict[str, Hash]) -> DataFrame:
     """Events as a stream, sampled on arrival into a sink; then the join with customers estimated from the sink."""
-    import tempfile
-    import uuid
-
     graph = JoinGraph.of("events.user_id = customer.c_custkey")
-    base = (spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="joinsize-")).rstrip("/") + f"/{uuid.uuid4().hex}"
+    base = f"{shared_folder(spark).rstrip('/')}/{uuid.uuid4().hex}"
     stream = sampled(file_stream(spark, path), graph, "events", p, hashes, ("event_id", "user_id"))
     write_sample(stream, f"{base}/sample", f"{base}/state").awaitTermination()
     sink = spark.read.parquet(f"{base}/sample")

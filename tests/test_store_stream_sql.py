@@ -2,7 +2,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from twin import SF
-from joinsize.functions.hashing import PolyHash, draw_hash, draw_hashes
+from joinsize.functions.hashing import PolyHash, choose_hash, draw_hash
 from joinsize.operators import correlated, exact, heavy, sketch
 from joinsize.plans import advice, sqlsurface
 from joinsize.plans.graph import GraphError, GraphMismatch, JoinGraph, UnsupportedByMethod, plan_probabilities
@@ -20,7 +20,7 @@ def test_store(spark, tmp_path):
     store.build("customer", t["customer"], TWO, 0.3, 5, ("c_nationkey",))
     assert e.rows_in == t["orders"].count() and 0 < e.rows_kept < e.rows_in and e.passes == 1
     got = store.estimate(TWO, {"customer": "c_nationkey < 13"}).collect()[0]
-    h = draw_hashes(5, ["k0"])
+    h = {"k0": choose_hash("bigint", 5, "k0")}
     direct = {n: correlated.correlated_sample(df, TWO, n, 0.3, h) for n, df in t.items()}
     assert got["estimate"] == correlated.estimate_correlated(TWO, direct, {"orders": 0.3, "customer": 0.3}, {"customer": "c_nationkey < 13"}).collect()[0]["estimate"]
     assert store.estimate(TWO, with_interval=True).collect()[0]["hi"] > 0

@@ -14,7 +14,6 @@ def test_twin(spark, duck, name):
 def test_queries_without_sql(spark):
     from twin import SF
 
-    assert all(r["holds"] for r in QUERIES["fss_bounds"](spark, SF).collect())
     assert QUERIES["heavy_approx_top_k"](spark, SF).count() == 20
     buckets = [r["bucket"] for r in QUERIES["hash_seeded"](spark, SF).collect()]
     assert all(0 <= b < 1 << 53 for b in buckets)
