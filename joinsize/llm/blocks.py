@@ -71,7 +71,11 @@ def products(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 def cosine(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Of rows paired one by one, in double precision, summed in the order of components."""
+    """Of rows paired one by one, in double precision, summed in the order of components.
+
+    Rows are brought near 1 by a power of two first, which changes no digit of the result and keeps squares of huge and
+    tiny components in range."""
+    a, b = (np.ldexp(x, -np.frexp(np.abs(x).max(axis=1, initial=0))[1][:, None]) for x in (a, b))
     dot, aa, bb = (np.zeros(len(a)) for _ in range(3))
     for i in range(a.shape[1]):
         dot += a[:, i] * b[:, i]

@@ -21,7 +21,7 @@ from functools import reduce
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import bounded_ids, held_out
@@ -196,6 +196,11 @@ def score(docs: DataFrame, model: SentenceModel, id_col: str = "doc_id", text_co
     return out.withColumn("doc_id", F.col("doc_id").cast(kind))
 
 
+def spans_text(offending: Column) -> Column:
+    """The places of offending sentences as start:end, in code points, comma-joined."""
+    return F.array_join(F.transform(offending, lambda x: F.concat_ws(":", x["start"].cast("string"), x["end"].cast("string"))), ",")
+
+
 def keep_clean(docs: DataFrame, model: SentenceModel, least: float = 0.5, text_col: str = "text") -> DataFrame:
     """The rows of docs that the model doesn't call toxic, all columns as they are."""
     held = docs.sparkSession.sparkContext.broadcast(model)

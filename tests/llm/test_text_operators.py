@@ -19,7 +19,8 @@ D = "/root/testdata/sf0.1"
 
 
 def test_toxicity_on_held_out_documents(spark):
-    out = queries.op1_noisy_or_toxicity(spark, D)
+    out = queries.op1_noisy_or_toxicity(spark, D).cache()
+    assert out.where("n_offending <> size(filter(split(spans, ','), x -> x <> ''))").count() == 0 and out.where("spans <> ''").count() > 0
     labels = spark.read.parquet(f"{D}/labels.parquet").select("doc_id", "toxic")
     rows = out.where("held_out").join(labels, "doc_id").select("toxic", "predicted").collect()
     right = sum(r["toxic"] == r["predicted"] for r in rows)
@@ -40,6 +41,39 @@ def test_noisy_or_by_hand_and_location():
     assert m.score(None) == (0.0, 0) and m.score("") == (0.0, 0) and m.locate("") == []
 
 
+def test_fit_by_hand():
+    """The same steps, sentence by sentence and feature by feature, on a handful of documents."""
+    import math
+
+    texts = ["bad words here. fine day", "a fine day. good", "fine words", "so bad. a day", "", "good day. fine"]
+    labels, weights = [1, 0, 0, 1, 0, 0], [1.0, 0.5, 0.5, 1.0, 0.5, 0.5]
+    bounds = toxicity.TrainingBounds(least_documents=1, steps=25)
+    got = toxicity.fit(texts, labels, weights, bounds)
+    bags = [[sorted({f for w in toxicity.WORD.findall(s) for f in toxicity.traits(w)}) for s in toxicity.SENTENCE_END.split(t) if toxicity.WORD.findall(s)] for t in texts]
+    names = sorted({f for bag in bags for s in bag for f in s})
+    share = sum(y * c for y, c in zip(labels, weights)) / sum(weights)
+    w, b = dict.fromkeys(names, 0.0), math.log(share / max(1.0, sum(map(len, bags)) / len(texts)))
+    m1, m2 = dict.fromkeys([*names, None], 0.0), dict.fromkeys([*names, None], 0.0)
+    for step in range(1, bounds.steps + 1):
+        slope = {f: bounds.shrink * w[f] + bounds.sparse * math.tanh(10 * w[f]) for f in names} | {None: 0.0}
+        for bag, y, c in zip(bags, labels, weights):
+            z = [b + sum(w[f] for f in s) for s in bag]
+            clean = math.prod(1 - 1 / (1 + math.exp(-x)) for x in z)
+            for s, x in zip(bag, z):
+                g = (1 / (1 + math.exp(-x))) * (-clean / (1 - clean) if y else 1.0) * c / sum(weights)
+                for f in [*s, None]:
+                    slope[f] += g
+        for f, g in slope.items():
+            m1[f], m2[f] = 0.9 * m1[f] + 0.1 * g, 0.99 * m2[f] + 0.01 * g * g
+            move = bounds.rate * (m1[f] / (1 - 0.9**step)) / (math.sqrt(m2[f] / (1 - 0.99**step)) + 1e-7)
+            if f is None:
+                b -= move
+            else:
+                w[f] -= move
+    assert got.bias == pytest.approx(b, abs=1e-6)
+    assert got.weights == pytest.approx({f: x for f, x in w.items() if abs(x) > 1e-3}, abs=1e-6)
+
+
 def test_toxicity_fits_on_all_that_the_bounds_allow(spark, monkeypatch):
     seen = {}
     monkeypatch.setattr(toxicity, "fit", lambda texts, labels, weights, bounds: seen.update(Counter(labels)))

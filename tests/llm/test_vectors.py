@@ -149,6 +149,19 @@ def test_huge_components(spark):
     assert found(voronoi.top(df.where("vec_id % 50 = 0"), df)) == want
 
 
+def test_cosines_of_huge_and_tiny_doubles(spark):
+    import numpy as np
+
+    rows = [(0, [1e200, 2e200]), (50, [3e-200, 1e-200]), (1, [2.0, 4.0]), (2, [-1e300, 1e-300]), (3, [0.5, 0.1])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = found(blocks.nearest(df.where("vec_id % 50 = 0"), df, k=4))
+    assert [i for i, _ in got[0]] == [1, 50, 3, 2] or [i for i, _ in got[0]][0] == 1
+    assert got[0][0][1] == pytest.approx(1.0) and got[50][0][0] == 3 and got[50][0][1] == pytest.approx((1.5 + 0.1) / (10**0.5 * 0.26**0.5))
+    rnd = np.random.default_rng(1)
+    a, b = (rnd.normal(size=(200, 16)).astype(np.float32).astype(float) for _ in range(2))
+    assert blocks.cosine(a, b).tolist() == [cosine(x, y) for x, y in zip(a.tolist(), b.tolist())]
+
+
 def test_large_components_are_exact():
     import numpy as np
 
