@@ -23,6 +23,8 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 #: Folders of our own for sessions without a shared one, as in tests on one machine.
 _OWN: dict[str, str] = {}
+#: Paths of settled tables, in the order they were written.
+_MADE: dict[str, None] = {}
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -46,7 +48,24 @@ def settle(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_folder(spark).rstrip('/')}/{spark.sparkContext.applicationId}/{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    _MADE[path] = None
+    out = spark.read.schema(df.schema).parquet(path)
+    out.settled_at = path
+    return out
+
+
+def settled() -> list[str]:
+    """The tables that `settle` has written and nobody has removed, oldest first."""
+    return list(_MADE)
+
+
+def forget(spark: SparkSession, *paths: str) -> None:
+    """Remove settled tables that nothing reads any more."""
+    jvm = spark.sparkContext._jvm
+    for path in paths:
+        at = jvm.org.apache.hadoop.fs.Path(path)
+        at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
+        _MADE.pop(path, None)
 
 
 def held_out(doc_id: Column) -> Column:
@@ -74,10 +93,3 @@ def unused(df: DataFrame, *names: str) -> list[str]:
         taken.add(name.lower())
         out.append(name)
     return out
-
-
-def clear(spark: SparkSession) -> None:
-    """Remove the tables that `settle` has written in this application; results must have been written by then."""
-    jvm = spark.sparkContext._jvm
-    path = jvm.org.apache.hadoop.fs.Path(f"{shared_folder(spark).rstrip('/')}/{spark.sparkContext.applicationId}")
-    path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)

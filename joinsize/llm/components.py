@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import settle
+from .common import forget, settle
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -17,9 +17,12 @@ def components(edges: DataFrame) -> DataFrame:
     edges = settle(edges.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct())
     labels = settle(edges.select(F.explode(F.array("a", "b")).alias("node")).distinct().withColumn("label", F.col("node")))
     while not edges.isEmpty():
+        old = [edges.settled_at, labels.settled_at]
         to = settle(edges.groupBy(F.col("b").alias("from")).agg(F.min("a").alias("to")))
         labels = settle(labels.join(to, F.col("label") == F.col("from"), "left").select("node", F.coalesce("to", "label").alias("label")))
         left = edges.join(to.withColumnsRenamed({"from": "fa", "to": "ta"}), F.col("a") == F.col("fa"), "left").join(to.withColumnsRenamed({"from": "fb", "to": "tb"}), F.col("b") == F.col("fb"), "left")
         ends = left.select(F.coalesce("ta", "a").alias("a"), F.coalesce("tb", "b").alias("b"))
         edges = settle(ends.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b").distinct())
+        # Labels and edges of this round are written, so those of the last one are read no more.
+        forget(edges.sparkSession, *old, to.settled_at)
     return labels

@@ -96,3 +96,14 @@ def test_components_of_chains(spark):
     got = components.components(spark.createDataFrame(edges, "a long, b long")).collect()
     assert len({r["label"] for r in got if r["node"] in ids[:100]}) == 1 and len({r["label"] for r in got}) == 2
     assert components.components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+def test_rounds_leave_one_table_of_labels(spark):
+    from joinsize.llm.common import settled
+    from joinsize.llm.components import components
+
+    before = set(settled())
+    edges = spark.createDataFrame([(i, i + 1) for i in range(40)] + [(100, 103), (103, 101)], "a long, b long")
+    labels = components(edges)
+    assert {r["node"]: r["label"] for r in labels.collect()} == {i: 0 for i in range(41)} | {i: 100 for i in (100, 101, 103)}
+    assert len(set(settled()) - before) == 2
