@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from joinsize.llm import boilerplate, mixing, near_dup, packing, toxicity
-from joinsize.llm.common import settle, table
+from joinsize.llm.common import forget, settle, settled, table
 from joinsize.llm.queries import tokenizer_path
 
 #: Near duplicates here share 80 of 100 shingles of five words; twelve chunks keep a missed pair below one in a million.
@@ -50,7 +50,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    docs, made = table(spark, sf_dir, "documents"), []
     for _, stage in STAGES[:-1]:
+        before = settled()
         docs = settle(stage(spark, docs, sf_dir))
+        # The next stage reads this one's documents; what they were made from can go.
+        forget(spark, *[x for x in settled() if x not in before and x != docs.settled_at], *made)
+        made = [docs.settled_at]
     return STAGES[-1][1](spark, docs, sf_dir)
