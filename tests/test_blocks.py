@@ -57,3 +57,21 @@ def test_many_atoms_take_little_time(spark):
     began = time.time()
     rows = trials.sketch_trials([(df, {"k0": "v"}), (df, {"k0": "v"})], {0.1: 16_500}, 50, 4).collect()
     assert len(rows) == 50 and time.time() - began < 60
+
+
+def test_bernoulli_trials_are_sums_over_rows(spark, monkeypatch):
+    """Also of values whose rows come in several steps, and of those that several tasks share."""
+    left = spark.createDataFrame([(i, (i * i) % 37 if i % 3 else 5) for i in range(400)] + [(None, 1), (1, None)], "rid long, v long")
+    right = spark.createDataFrame([(1000 + i, i % 41) for i in range(300)], "rid long, v long")
+    a, b = ([tuple(r) for r in df.collect() if None not in tuple(r)] for df in (left, right))
+    n, ps = 6, [0.2, 0.7, 0.05]
+    expected = {}
+    for t in range(n):
+        h = [{rid: bucket(rid, blocks.coefficients(8, [f], [t])[f][:, 0]) for rid, _ in rows} for f, rows in (("r1", a), ("r2", b))]
+        for p in ps:
+            kept = [[v for rid, v in rows if h[i][rid] < int(p * blocks.PRIME)] for i, rows in enumerate((a, b))]
+            expected[p, t] = sum(kept[1].count(v) for v in kept[0])
+    for hot, dealt, values, step in ((1 << 20, 20, 256, 1 << 14), (50, 4, 3, 16)):
+        for name, x in (("HOT", hot), ("DEALT", dealt), ("VALUES", values), ("STEP", step)):
+            monkeypatch.setattr(trials, name, x)
+        assert {(r["p"], r["trial"]): r["n"] for r in trials.bernoulli_trials(left, right, ps, n, 8).collect()} == expected
