@@ -9,6 +9,7 @@ from joinsize.plans.catalogue import QUERIES
 @pytest.mark.parametrize("name", [
     "class_hashes",
     "eq_classes_example",
+    "p_inc",
 ])
 def test_a_table_is_read(spark, name):
     assert QUERIES[name](spark, SF).inputFiles()
