@@ -10,6 +10,7 @@ from joinsize.plans.catalogue import QUERIES
     "class_hashes",
     "eq_classes_example",
     "p_inc",
+    "plan_probs",
 ])
 def test_a_table_is_read(spark, name):
     assert QUERIES[name](spark, SF).inputFiles()
