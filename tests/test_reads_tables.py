@@ -11,6 +11,7 @@ from joinsize.plans.catalogue import QUERIES
     "eq_classes_example",
     "p_inc",
     "plan_probs",
+    "sign_range_sum",
 ])
 def test_a_table_is_read(spark, name):
     assert QUERIES[name](spark, SF).inputFiles()
