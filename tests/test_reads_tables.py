@@ -12,6 +12,7 @@ from joinsize.plans.catalogue import QUERIES
     "p_inc",
     "plan_probs",
     "sign_range_sum",
+    "sketch_filter_range",
 ])
 def test_a_table_is_read(spark, name):
     assert QUERIES[name](spark, SF).inputFiles()
