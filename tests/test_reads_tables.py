@@ -13,6 +13,7 @@ from joinsize.plans.catalogue import QUERIES
     "plan_probs",
     "sign_range_sum",
     "sketch_filter_range",
+    "sketch_filter_union",
 ])
 def test_a_table_is_read(spark, name):
     assert QUERIES[name](spark, SF).inputFiles()
