@@ -35,6 +35,8 @@ U = np.uint64
 KNOWN_WORDS = 150_000
 #: Pairs of one class that are confirmed in one task.
 PARTNERS = 256
+#: Bits of the bitmap of ids that is broadcast, and of one of its rows, as Spark makes them.
+BITMAP, PIECE = 1 << 26, 1 << 15
 
 
 @dataclass(frozen=True)
@@ -134,6 +136,18 @@ def signed(docs: DataFrame, rule: NearDup) -> DataFrame:
     return named.mapInPandas(part, "doc_id string, n_shingles long, class long, keys array<long>").withColumn("doc_id", F.col("doc_id").cast("long"))
 
 
+def may_be_in(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """docs whose doc_id is in ids, and a few others: about one in BITMAP / (number of ids).
+
+    A bitmap of hashed ids is broadcast, of 8 MB at most however many ids there are, so texts that nobody asks for aren't
+    dealt out for a join by id."""
+    at = F.pmod(F.xxhash64("doc_id"), F.lit(BITMAP))
+    bits = ids.select(at.alias("at")).groupBy(F.floor(F.col("at") / PIECE).alias("__piece")).agg(F.bitmap_construct_agg(F.col("at") % PIECE).alias("__bits"))
+    byte = F.expr(f"cast(conv(hex(substr(__bits, cast(__at % {PIECE} div 8 as int) + 1, 1)), 16, 10) as int)")
+    hit = (F.floor(F.col("__at") / PIECE) == F.col("__piece")) & (F.getbit(byte, F.col("__at") % 8) == 1)
+    return docs.withColumn("__at", at).join(F.broadcast(bits), hit, "left_semi").drop("__at")
+
+
 def full_sets(classes: DataFrame, docs: DataFrame, rule: NearDup) -> DataFrame:
     """class and set, from the text of one document of each class: texts are read again, but those alone."""
 
@@ -144,7 +158,8 @@ def full_sets(classes: DataFrame, docs: DataFrame, rule: NearDup) -> DataFrame:
                 sets = [shingler.shingles(t) for t in batch["text"].iloc[lo : lo + 256]]
                 yield pd.DataFrame({"class": [class_of(s) for s in sets], "set": [s.view(np.int64) for s in sets]})
 
-    texts = docs.join(classes.select(F.col("first_doc").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    ids = settle(classes.select(F.col("first_doc").alias("doc_id")).distinct())
+    texts = may_be_in(docs, ids).join(ids, "doc_id", "left_semi")
     return texts.select("doc_id", "text").mapInPandas(part, "class long, set array<long>").dropDuplicates(["class"])
 
 

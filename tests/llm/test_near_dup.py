@@ -107,3 +107,14 @@ def test_rounds_leave_one_table_of_labels(spark):
     labels = components(edges)
     assert {r["node"]: r["label"] for r in labels.collect()} == {i: 0 for i in range(41)} | {i: 100 for i in (100, 101, 103)}
     assert len(set(settled()) - before) == 2
+
+
+def test_texts_of_no_id_are_not_dealt_out(spark):
+    """The join by id sees the texts that it keeps, whose ids may be null, negative or repeated, and hardly any others."""
+    docs = frame(spark, [(i, f"text {i}", "en", "s") for i in [None, -7, 2**62, *range(4000), 5]]).select("doc_id", "text")
+    ids = spark.createDataFrame([(i,) for i in [-7, 2**62, *range(0, 4000, 5)]], "doc_id long")
+    kept = [r["doc_id"] for r in near_dup.may_be_in(docs, ids).collect()]
+    wanted = {-7, 2**62, *range(0, 4000, 5)}
+    assert sorted(i for i in kept if i in wanted) == sorted([*wanted, 5])
+    assert len(kept) <= len(wanted) + 1 + 5
+    assert near_dup.may_be_in(docs, ids.limit(0)).count() == 0
