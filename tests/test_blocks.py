@@ -75,3 +75,17 @@ def test_bernoulli_trials_are_sums_over_rows(spark, monkeypatch):
         for name, x in (("HOT", hot), ("DEALT", dealt), ("VALUES", values), ("STEP", step)):
             monkeypatch.setattr(trials, name, x)
         assert {(r["p"], r["trial"]): r["n"] for r in trials.bernoulli_trials(left, right, ps, n, 8).collect()} == expected
+
+
+def test_trials_of_joined_rows(spark):
+    """Ids that are repeated, negative, huge or null; one probability that is sure."""
+    rows = [(i % 90, -i if i % 3 else i << 40, i % 7) for i in range(700)] + [(None, 1, 1), (1, None, 1)]
+    plans, n = {0.5: [0.5, 0.7, 1.0], 0.2: [0.2, 0.4, 0.9]}, 40
+    a = blocks.coefficients(9, ["r0", "r1", "r2"], range(n))
+    made = {(r["p"], r["trial"]): r["n"] for r in trials.joined_trials(spark.createDataFrame(rows, "r0 long, r1 long, r2 long"), plans, n, 9).collect()}
+    expected = {}
+    for p, qs in plans.items():
+        for t in range(n):
+            inside = lambda r: all(bucket(v, a[f"r{i}"][:, t]) < trials.threshold(q, blocks.PRIME) for i, (v, q) in enumerate(zip(r, qs)))  # noqa: E731, B023
+            expected[p, t] = sum(None not in r and inside(r) for r in rows)
+    assert made == expected
