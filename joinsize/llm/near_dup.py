@@ -136,16 +136,16 @@ def signed(docs: DataFrame, rule: NearDup) -> DataFrame:
     return named.mapInPandas(part, "doc_id string, n_shingles long, class long, keys array<long>").withColumn("doc_id", F.col("doc_id").cast("long"))
 
 
-def may_be_in(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """docs whose doc_id is in ids, and a few others: about one in BITMAP / (number of ids).
+def may_be_in(rows: DataFrame, ids: DataFrame, by: str = "doc_id") -> DataFrame:
+    """rows whose id, the column `by`, is in ids, and a few others: about one in BITMAP / (number of ids).
 
-    A bitmap of hashed ids is broadcast, of 8 MB at most however many ids there are, so texts that nobody asks for aren't
-    dealt out for a join by id."""
-    at = F.pmod(F.xxhash64("doc_id"), F.lit(BITMAP))
+    A bitmap of hashed ids is broadcast, of 8 MB at most however many ids there are, so texts and sets that nobody asks for
+    aren't dealt out for a join by id."""
+    at = F.pmod(F.xxhash64(by), F.lit(BITMAP))
     bits = ids.select(at.alias("at")).groupBy(F.floor(F.col("at") / PIECE).alias("__piece")).agg(F.bitmap_construct_agg(F.col("at") % PIECE).alias("__bits"))
     byte = F.expr(f"cast(conv(hex(substr(__bits, cast(__at % {PIECE} div 8 as int) + 1, 1)), 16, 10) as int)")
     hit = (F.floor(F.col("__at") / PIECE) == F.col("__piece")) & (F.getbit(byte, F.col("__at") % 8) == 1)
-    return docs.withColumn("__at", at).join(F.broadcast(bits), hit, "left_semi").drop("__at")
+    return rows.withColumn("__at", at).join(F.broadcast(bits), hit, "left_semi").drop("__at")
 
 
 def full_sets(classes: DataFrame, docs: DataFrame, rule: NearDup) -> DataFrame:
@@ -167,12 +167,14 @@ def with_sets(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """pairs (a, b, ...) with the sets of both, as and bs.
 
     One class of a large group is a in many pairs, its partners are b in few. Such a class meets its partners in several
-    tasks, PARTNERS in each, with a copy of its set; what is dealt to them is known before sets are joined."""
+    tasks, PARTNERS in each, with a copy of its set; what is dealt to them is known before sets are joined. Sets that no pair
+    asks for on a side, as those of all but the centers where a is a center, aren't dealt out for it."""
     pairs = settle(pairs)
+    of = lambda x: may_be_in(sets, pairs.select(F.col(x).alias("class")), "class")
     busy = pairs.groupBy("a").agg(F.ceil(F.count(F.lit(1)) / PARTNERS).cast("int").alias("parts")).where("parts > 1")
     dealt = pairs.join(busy, "a", "left").withColumn("part", F.coalesce(F.pmod(F.xxhash64("b"), F.col("parts")), F.lit(0)).cast("int")).drop("parts")
-    copies = sets.join(busy, F.col("class") == F.col("a"), "left").select(F.col("class").alias("a"), F.col("set").alias("as"), F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1)).alias("part"))
-    return dealt.join(sets.withColumnsRenamed({"class": "b", "set": "bs"}), "b").join(copies, ["a", "part"]).drop("part")
+    copies = of("a").join(busy, F.col("class") == F.col("a"), "left").select(F.col("class").alias("a"), F.col("set").alias("as"), F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1)).alias("part"))
+    return dealt.join(of("b").withColumnsRenamed({"class": "b", "set": "bs"}), "b").join(copies, ["a", "part"]).drop("part")
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, rule: NearDup) -> DataFrame:

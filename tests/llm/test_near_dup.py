@@ -118,3 +118,13 @@ def test_texts_of_no_id_are_not_dealt_out(spark):
     assert sorted(i for i in kept if i in wanted) == sorted([*wanted, 5])
     assert len(kept) <= len(wanted) + 1 + 5
     assert near_dup.may_be_in(docs, ids.limit(0)).count() == 0
+
+
+def test_sets_of_no_pair_are_not_dealt_out(spark):
+    """Each side of the join by class sees the sets that its pairs ask for, and hardly any others."""
+    sets = spark.createDataFrame([(i, [i, i + 1]) for i in range(3000)], "class long, set array<long>")
+    pairs = spark.createDataFrame([(7, i) for i in range(8, 600)] + [(700, 701)], "a long, b long")
+    joined = near_dup.with_sets(pairs, sets)
+    assert sorted((r["a"], r["b"], tuple(r["as"]), tuple(r["bs"])) for r in joined.collect()) == sorted((a, b, (a, a + 1), (b, b + 1)) for a, b in [(7, i) for i in range(8, 600)] + [(700, 701)])
+    assert joined._jdf.queryExecution().optimizedPlan().toString().count("LeftSemi") == 2
+    assert near_dup.may_be_in(sets, pairs.select(pairs["a"].alias("class")), "class").count() <= 4
