@@ -89,3 +89,11 @@ def test_trials_of_joined_rows(spark):
             inside = lambda r: all(bucket(v, a[f"r{i}"][:, t]) < trials.threshold(q, blocks.PRIME) for i, (v, q) in enumerate(zip(r, qs)))  # noqa: E731, B023
             expected[p, t] = sum(None not in r and inside(r) for r in rows)
     assert made == expected
+
+
+def test_blocks_are_few_however_many_partitions(spark):
+    """A block of a few rows costs almost what a full one does, so blocks don't follow the partitions of the counts."""
+    df = spark.range(4000).select(F.col("id").alias("k0"), F.lit(1).cast("long").alias("x0")).repartition(200, "k0")
+    parts = trials.packed(df, ["k0"], ["x0"], 0).collect()
+    assert len(parts) <= 4 * spark.sparkContext.defaultParallelism
+    assert sorted(int(v) for p in parts for v in blocks.unpack(bytes(p["data"]), 2)[0]) == list(range(4000))
