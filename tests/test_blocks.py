@@ -92,7 +92,7 @@ def test_trials_of_joined_rows(spark):
 
 
 def test_blocks_are_few_however_many_partitions(spark):
-    """A block of a few rows costs almost what a full one does, so blocks don't follow the partitions of the counts."""
+    """Rows of small blocks cost more each, so blocks don't follow the partitions of the counts."""
     df = spark.range(4000).select(F.col("id").alias("k0"), F.lit(1).cast("long").alias("x0")).repartition(200, "k0")
     parts = trials.packed(df, ["k0"], ["x0"], 0).collect()
     assert len(parts) <= 4 * spark.sparkContext.defaultParallelism
