@@ -68,6 +68,13 @@ def test_padding_hurts_the_sketch_alone(spark, memory):
         assert abs(x["mean_ratio"] - 1) < 5 * x["relative_error"] / 500**0.5
 
 
+def test_padding_covers_every_probability(spark):
+    """Sketches, too, get the budget of every probability."""
+    rows = table(spark, "w4_padded")
+    assert sorted((r["method"], r["p"]) for r in rows) == sorted((m, p) for m in q.ALL for p in q.PS)
+    assert all(r["trials"] == 500 for r in rows)
+
+
 def test_thresholds_meet_their_size(spark):
     """Also where some values are sure."""
     from joinsize.operators import exact, threshold
